@@ -171,9 +171,9 @@ class TextEncoder:
     """Whole texts: pre-tokens as the tokenizer file has them, each looked up or encoded once."""
 
     def __init__(self, path: str, cache_words: int = CACHE_WORDS) -> None:
-        self.words = WordEncoder(path)
         self.slow = Tokenizer.from_file(path)
-        self.marks = regex.compile("(" + "|".join(map(regex.escape, self.words.special)) + ")") if self.words.special else None
+        self.special = {t.content: i for i, t in self.slow.get_added_tokens_decoder().items()}
+        self.marks = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
         self.ascii = regex.compile(ASCII_PATTERN)
         self.wide = regex.compile(WIDE_PATTERN)
         self.limit = cache_words
@@ -198,13 +198,11 @@ class TextEncoder:
         shown = self.slow.normalizer.normalize_str(text)
         return [shown[a:b] for _, (a, b) in self.slow.pre_tokenizer.pre_tokenize_str(shown)]
 
-    def make(self, word) -> tuple[int, str, str]:
-        """Number of ids, decimal ids joined by a space, token texts joined by a space."""
-        ids = [self.words.special[word[0]]] if isinstance(word, tuple) else self.words.ids(word)
-        names = self.words.names
-        return len(ids), " ".join(map(str, ids)), " ".join([names[i] for i in ids])
+    def make(self, word):
+        """What is kept for a pre-token (or for a special token, given as a tuple)."""
+        raise NotImplementedError
 
-    def look(self, word) -> tuple[int, str, str]:
+    def look(self, word):
         found = self.young.get(word)
         if found is None:
             found = self.old.get(word)
@@ -215,7 +213,7 @@ class TextEncoder:
             self.young[word] = found
         return found
 
-    def encode(self, text: str) -> list[tuple[int, str, str]]:
+    def encode(self, text: str) -> list:
         """What ``make`` has for each pre-token of a text."""
         young, look = self.young, self.look
         out = []
@@ -228,6 +226,19 @@ class TextEncoder:
         return out
 
 
+class PrefixEncoder(TextEncoder):
+    """Texts encoded by the prefix programme; keeps (number of ids, decimal ids, token texts), the latter two joined by a space."""
+
+    def __init__(self, path: str, cache_words: int = CACHE_WORDS) -> None:
+        super().__init__(path, cache_words)
+        self.words = WordEncoder(path)
+
+    def make(self, word) -> tuple[int, str, str]:
+        ids = [self.special[word[0]]] if isinstance(word, tuple) else self.words.ids(word)
+        names = self.words.names
+        return len(ids), " ".join(map(str, ids)), " ".join([names[i] for i in ids])
+
+
 def pieces(text: str, size: int = 1 << 20) -> Iterator[str]:
     """A long text cut at spaces, where no pre-token, composition or special token reaches across."""
     at = 0
@@ -243,9 +254,9 @@ def pieces(text: str, size: int = 1 << 20) -> Iterator[str]:
 
 
 @lru_cache(maxsize=2)
-def encoder(path: str) -> TextEncoder:
+def encoder(path: str) -> PrefixEncoder:
     """One encoder a worker process."""
-    return TextEncoder(path)
+    return PrefixEncoder(path)
 
 
 def encode_ids(text: str | None, path: str | None = None) -> list[int]:
