@@ -34,6 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .bitmaps import wanted as marks_of
 from .components import components
 from .storage import cut, scale_partitions
 from .words import mix, shingle_sets
@@ -46,7 +47,6 @@ PIVOTS = 8
 #: Members of a region at most; larger ones become all pairs of their halves of this size.
 REGION = 4096
 FLUSH = 1 << 21
-NEEDED_BITS = 23
 
 
 def prefix_size(n: int) -> int:
@@ -261,15 +261,10 @@ def passing(pairs: DataFrame, classes: DataFrame) -> DataFrame:
 def shingles_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """cls, own (the set's hashes): the sets of the classes ``wanted`` (cls), read from the texts again.
 
-    A bitmap of 2**NEEDED_BITS bits over the names tells tasks what may be wanted;
-    its size does not grow, and rows it lets through needlessly meet no partner later.
+    A bitmap of fixed size tells tasks what may be wanted; rows it lets through
+    needlessly meet no partner later.
     """
-    slot = F.pmod(F.col("cls"), F.lit(1 << NEEDED_BITS)) + 1
-    maps = wanted.select(slot.alias("s")).groupBy(F.expr("bitmap_bucket_number(s)").alias("part")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(s))").alias("bits")).collect()
-    bitmap = np.zeros(((1 << NEEDED_BITS) // 32768 + 1, 4096), np.uint8)
-    for r in maps:
-        bitmap[r["part"] - 1] = np.frombuffer(bytes(r["bits"]), np.uint8)
-    flags = np.packbits(np.unpackbits(bitmap.ravel(), bitorder="little")[: 1 << NEEDED_BITS], bitorder="little").tobytes()
+    marked = marks_of(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
@@ -279,8 +274,7 @@ def shingles_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
                 if not len(own):
                     continue
                 name = class_of(own)[0]
-                slot = name % (1 << NEEDED_BITS)
-                if flags[slot >> 3] >> (slot & 7) & 1 and name not in seen:
+                if name in marked and name not in seen:
                     if len(seen) < 1 << 18:
                         seen.add(name)
                     cls.append(name)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, bpe, mixing, ngram_join, quality_classifier, quality_rules, token_files
+from . import ann, bpe, line_dedup, mixing, ngram_join, quality_classifier, quality_rules, token_files
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -28,6 +28,10 @@ def op4_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encoding_digests(table(spark, sf_dir, "documents"))
 
 
+def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_report(table(spark, sf_dir, "documents"))
+
+
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest, folder, width = token_files.write_token_files(table(spark, sf_dir, "documents"))
     return token_files.read_token_files(manifest, folder, width).select("doc_id", "start", "n_tokens", "ids_crc32")
@@ -46,6 +50,7 @@ QUERIES = {
     "op2_nearest_vectors": op2_nearest_vectors,
     "op3_quality_rules": op3_quality_rules,
     "op4_bpe": op4_bpe,
+    "op5_line_dedup": op5_line_dedup,
     "op6_token_files": op6_token_files,
     "op9_quality_classifier": op9_quality_classifier,
     "op10_mix_sources": op10_mix_sources,
