@@ -20,6 +20,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+import re
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -35,10 +36,15 @@ TOKENIZER = "word_bpe_49k.json"
 CACHE_WORDS = 400_000
 END = "\x00"
 
-#: The pattern of the tokenizer file's Split, written for lower-case ASCII texts and for all texts.
+#: The pattern of the tokenizer file's Split, written for lower-case texts of ASCII and of Latin letters, and for all texts.
 ASCII_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\t-\r a-z0-9]+"
+LATIN_PATTERN = (
+    r"'s|'t|'re|'ve|'m|'ll|'d|[a-z\xaa\xb5\xba\xdf-\xf6\xf8-\u017f]+|[0-9\xb2\xb3\xb9\xbc-\xbe]"
+    r"|[^\t-\r \x85\xa0a-z0-9\xaa\xb5\xba\xdf-\xf6\xf8-\u017f\xb2\xb3\xb9\xbc-\xbe]+"
+)
 WIDE_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000\p{L}\p{N}]+"
 #: Code points whose lower case and composition are the same one by one in every library: ASCII, Latin letters, Cyrillic, dashes and quotes, CJK.
+LATIN = re.compile(r"[\x00-\u012f\u0131-\u017f]*+")
 PLAIN = regex.compile(r"[\x00-\u012f\u0131-\u024f\u0400-\u0482\u2010-\u2027\u20ac\u4e00-\u9fa5]*+")
 
 
@@ -174,7 +180,8 @@ class TextEncoder:
         self.slow = Tokenizer.from_file(path)
         self.special = {t.content: i for i, t in self.slow.get_added_tokens_decoder().items()}
         self.marks = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
-        self.ascii = regex.compile(ASCII_PATTERN)
+        self.ascii = re.compile(ASCII_PATTERN)
+        self.latin = re.compile(LATIN_PATTERN)
         self.wide = regex.compile(WIDE_PATTERN)
         self.limit = cache_words
         self.young: dict = {}
@@ -193,6 +200,8 @@ class TextEncoder:
     def _plain(self, text: str) -> list[str]:
         if text.isascii():
             return self.ascii.findall(text.lower())
+        if LATIN.fullmatch(text):
+            return self.latin.findall(text.lower())
         if PLAIN.fullmatch(text):
             return self.wide.findall(text.lower())
         shown = self.slow.normalizer.normalize_str(text)

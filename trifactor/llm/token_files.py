@@ -15,8 +15,10 @@ in the order of their texts; an empty table gives no files and no rows.
 
 from __future__ import annotations
 
+import os
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -32,6 +34,8 @@ from .bpe import CACHE_WORDS, PLAIN, TextEncoder, default_path, pieces
 from .storage import cut, scale_partitions, shared_dir
 
 END_ID = 2
+#: Pre-tokens whose ids a worker keeps.
+KEPT_WORDS = 700_000
 MANIFEST = "part int, file string, n_docs long, n_tokens long, n_null long"
 
 
@@ -46,27 +50,45 @@ class LibraryEncoder(TextEncoder):
         super().__init__(path, cache_words)
         self.slow.no_truncation()
         self.slow.no_padding()
-        self.end = np.array([end_id], "<u4").tobytes()
-
-    def make(self, word) -> bytes:
-        text = word[0] if isinstance(word, tuple) else word
-        return np.array(self.slow.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-
-    def document(self, text: str | None) -> bytes:
-        """Little-endian ids of a whole text with the end id."""
-        parts: list[bytes] = []
-        for piece in pieces(text or ""):
-            if piece.isascii() or PLAIN.fullmatch(piece):
-                parts += self.encode(piece)
-            else:
-                parts.append(np.array(self.slow.encode(piece, add_special_tokens=False).ids, "<u4").tobytes())
-        parts.append(self.end)
-        return b"".join(parts)
+        self.end = self.packed([end_id])
+
+    @staticmethod
+    def packed(ids: list[int]) -> bytes:
+        return array("I", ids).tobytes()
+
+    def documents(self, texts: list[str | None]) -> Iterator[bytes]:
+        """Ids of whole texts as unsigned 32-bit integers, each with the end id; unknown pre-tokens of all texts are encoded in one call."""
+        split = []
+        for text in texts:
+            parts: list = []
+            for piece in pieces(text or ""):
+                if piece.isascii() or PLAIN.fullmatch(piece):
+                    parts += self.pre_tokens(piece)
+                else:
+                    parts.append((piece,))
+            split.append(parts)
+        young, old = self.young, self.old
+        fresh = []
+        for parts in split:
+            for word in parts:
+                if word not in young:
+                    young[word] = old.get(word)
+                    if young[word] is None:
+                        fresh.append(word)
+        found = self.slow.encode_batch([w[0] if isinstance(w, tuple) else w for w in fresh], add_special_tokens=False) if fresh else []
+        for word, made in zip(fresh, found, strict=True):
+            young[word] = self.packed(made.ids)
+        for parts in split:
+            yield b"".join([young[w] for w in parts]) + self.end
+        for word in [w for w in fresh if isinstance(w, tuple)]:  # whole texts are not worth keeping
+            del young[word]
+        if len(young) >= self.limit // 2:
+            self.old, self.young = young, {}
 
 
 @lru_cache(maxsize=1)
 def library_encoder(path: str, end_id: int) -> LibraryEncoder:
-    return LibraryEncoder(path, end_id)
+    return LibraryEncoder(path, end_id, KEPT_WORDS)
 
 
 def _open(folder: str) -> tuple[pyarrow.fs.FileSystem, str]:
@@ -89,6 +111,7 @@ def write_token_files(docs: DataFrame, folder: str | None = None, path: str | No
     width = width or (2 if max(Tokenizer.from_file(name).get_vocab_size(), end_id + 1) <= 1 << 16 else 4)
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # one core a task
         encode = library_encoder(name, end_id)
         store, place = _open(folder)
         own = uuid.uuid4().hex
@@ -103,8 +126,7 @@ def write_token_files(docs: DataFrame, folder: str | None = None, path: str | No
             n_null += b.column(1).null_count
             for lo in range(0, b.num_rows, 500):
                 starts = []
-                for text in b.column(2).slice(lo, 500).to_pylist():
-                    found = encode.document(text)
+                for found in encode.documents(b.column(2).slice(lo, 500).to_pylist()):
                     if width == 2:
                         found = np.frombuffer(found, "<u4").astype("<u2").tobytes()
                     ids.write(found)
