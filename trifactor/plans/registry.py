@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import study
+from . import relational, study
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,8 +14,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(study.QUERIES)
+    return study.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(study.SQL)
+    return study.SQL | relational.SQL
