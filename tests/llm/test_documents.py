@@ -70,7 +70,8 @@ def test_ngram_join_equals_brute_force(docs, rows, none):
     assert ngram_join.similar_documents(none).count() == 0
 
 
-def test_ngram_join_large_regions_are_split_exactly(spark, monkeypatch):
+@pytest.mark.parametrize("dense", [0, 1000])
+def test_ngram_join_large_regions_are_split_exactly(spark, monkeypatch, dense):
     r = random.Random(8)
     base = [f"w{k}" for k in range(40)]
     rows = []
@@ -79,6 +80,7 @@ def test_ngram_join_large_regions_are_split_exactly(spark, monkeypatch):
         for _ in range(r.randint(0, 3)):
             w[r.randrange(len(w))] = f"e{k}{r.randint(0, 9)}"
         rows.append((k, " ".join(w)))
+    monkeypatch.setattr(ngram_join, "DENSE", dense)
     monkeypatch.setattr(ngram_join, "REGION", 16)
     monkeypatch.setattr(ngram_join, "PIVOTS", 2)
     got = ngram_join.similar_documents(spark.createDataFrame(rows, "doc_id long, text string"))

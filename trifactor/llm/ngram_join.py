@@ -15,7 +15,9 @@ Equal sets form a class; classes are joined, copies only follow their class.
    create Voronoi regions, a member is copied into every region within twice the
    radius of its nearest pivot (triangle inequality), and regions are joined
    recursively. No pair within the radius is missed.
-4. All pairs that pass are verified on whole sets of 64-bit shingle hashes.
+4. Whatever passes is verified on whole sets of 64-bit shingle hashes: pairs one by
+   one, or, where a region has many open pairs, its members together, and then only
+   links that join two components are reported.
 
 At distance 1/4 unrelated documents all lie at distance 1 from any document used
 as a pivot, so without step 1 every document would fall into every window.
@@ -46,6 +48,8 @@ HOT_FROM = 16
 PIVOTS = 8
 #: Members of a region at most; larger ones become all pairs of their halves of this size.
 REGION = 4096
+#: Open pairs a member from which on a region's members are verified together.
+DENSE = 4
 FLUSH = 1 << 21
 
 
@@ -59,8 +63,8 @@ def class_of(own: np.ndarray) -> tuple[int, int]:
 
 
 def cells_of(own: np.ndarray) -> bytes:
-    """Counts of a set's shingles over about n / 8 equal cells of the hash space (empty: no bound from it)."""
-    bits = max(4, (max(len(own) // 8, 1) - 1).bit_length())
+    """Counts of a set's shingles over about n / 4 equal cells of the hash space (empty: no bound from it)."""
+    bits = max(4, (max(len(own) // 4, 1) - 1).bit_length())
     count = np.bincount((own >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
     return count.astype(np.uint8).tobytes() if count.max() < 256 else b""
 
@@ -348,41 +352,44 @@ def voronoi_pairs(x: np.ndarray, y: np.ndarray, radius: float, rows: np.ndarray
     return out
 
 
-def unconnected_pairs(cls: np.ndarray, n: np.ndarray, cells: list[bytes], root: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of a region in different components that sizes and cell counts allow."""
-    names, group = np.unique(root, return_inverse=True)
+def open_pairs(n: np.ndarray, cells: list[bytes], root: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places (i < j) of a region's pairs in different components that sizes and cell counts allow to link."""
+    _, group = np.unique(root, return_inverse=True)
     most = np.bincount(group).argmax()
     width = np.array([len(c) for c in cells])
-    found = []
+    found: list[np.ndarray] = []
+
+    def note(i: np.ndarray, j: np.ndarray, d: np.ndarray) -> None:
+        ok = (7 * d <= n[i] + n[j]) & (group[i] != group[j]) & (4 * np.minimum(n[i], n[j]) >= 3 * np.maximum(n[i], n[j]))
+        found.append(np.minimum(i[ok], j[ok]) * len(n) + np.maximum(i[ok], j[ok]))
+
     for w in np.unique(width):
         at = np.flatnonzero(width == w)
-        if w == 0:  # no counts: compare with all
-            rest = np.flatnonzero(group >= 0)
-            found += [(np.repeat(at, len(rest)), np.tile(rest, len(at)))]
+        if w == 0:  # no counts: all may link
+            i, j = np.repeat(at, len(n)), np.tile(np.arange(len(n)), len(at))
+            note(i, j, np.zeros(len(i)))
             continue
         flat = np.frombuffer(b"".join(cells[k] for k in at), np.uint8).reshape(len(at), w).astype(np.int32)
         twice = np.flatnonzero(width == 2 * w)
         other = _fold(np.frombuffer(b"".join(cells[k] for k in twice), np.uint8).reshape(len(twice), 2 * w).astype(np.int32)) if len(twice) else np.zeros((0, w), np.int32)
         y_at, y = np.r_[at, twice], np.vstack([flat, other])
-        odd = group[at] != most
         radius = 2 * n[y_at].max() / 7
-        for i, j, _ in voronoi_pairs(flat[odd], y, radius):
-            found.append((at[odd][i], y_at[j]))
-        rest, y_odd = ~odd, group[y_at] != most
-        for i, j, _ in voronoi_pairs(flat[rest], y[y_odd], radius):
-            found.append((at[rest][i], y_at[y_odd][j]))
-    if not found:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    i, j = np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
-    pivot = np.zeros(len(cls), bool)
-    pivot[np.argsort(mix(cls.view(np.uint64)), kind="stable")[:PIVOTS]] = True
-    ok = (group[i] != group[j]) & ~pivot[i] & ~pivot[j] & (4 * np.minimum(n[i], n[j]) >= 3 * np.maximum(n[i], n[j]))
-    a, b = np.minimum(cls[i[ok]], cls[j[ok]]), np.maximum(cls[i[ok]], cls[j[ok]])
-    return a, b
+        # pairs within the largest component are connected already, so one side lies outside it
+        odd, y_odd = group[at] != most, group[y_at] != most
+        for i, j, d in voronoi_pairs(flat[odd], y, radius):
+            note(at[odd][i], y_at[j], d)
+        for i, j, d in voronoi_pairs(flat[~odd], y[y_odd], radius):
+            note(at[~odd][i], y_at[y_odd][j], d)
+    code = np.unique(np.concatenate(found)) if found else np.zeros(0, np.int64)
+    return code // len(n), code % len(n)
 
 
 def remaining(large: DataFrame, classes: DataFrame, roots: DataFrame) -> DataFrame:
-    """Pairs to verify from regions that the links to pivots leave in several components."""
+    """What regions that the pivots leave in several components still hold.
+
+    Rows (a, b) where a region has few open pairs; rows (region, cls, root) of the
+    members concerned where it has more than DENSE a member, to be verified together.
+    """
     rows = large.select(F.xxhash64("members").alias("region"), F.explode("members").alias("cls"))
     rows = rows.join(roots.select(F.col("node").alias("cls"), "root"), "cls", "left").withColumn("root", F.coalesce("root", "cls"))
     rows = cut(rows)
@@ -390,21 +397,81 @@ def remaining(large: DataFrame, classes: DataFrame, roots: DataFrame) -> DataFra
     rows = rows.join(split, "region", "left_semi").join(classes.select("cls", "n", "cells"), "cls")
 
     def run(table: pa.Table) -> pa.Table:
-        cls, n, root = (table.column(k).to_numpy() for k in ("cls", "n", "root"))
-        order = np.argsort(cls, kind="stable")
-        order = order[np.r_[True, cls[order][1:] != cls[order][:-1]]]
-        cells = table.column("cells").to_pylist()
-        a, b = unconnected_pairs(cls[order], n[order], [cells[k] for k in order], root[order])
-        return pa.table({"a": pa.array(a), "b": pa.array(b)})
+        cls = table.column("cls").to_numpy()
+        i, j = open_pairs(table.column("n").to_numpy(), table.column("cells").to_pylist(), table.column("root").to_numpy())
+        if len(i) <= DENSE * len(cls):
+            none = pa.nulls(len(i), pa.int64())
+            pivots = set(cls[np.argsort(mix(cls.view(np.uint64)), kind="stable")[:PIVOTS]].tolist())
+            new = np.array([x not in pivots and y not in pivots for x, y in zip(cls[i].tolist(), cls[j].tolist(), strict=True)], bool)
+            out = pa.table({"region": none, "cls": none, "root": none, "a": np.minimum(cls[i], cls[j]), "b": np.maximum(cls[i], cls[j])})
+            return out.filter(pa.array(new))
+        own = table.select(["region", "cls", "root"]).take(pa.array(np.union1d(i, j)))
+        none = pa.nulls(len(own), pa.int64())
+        return own.append_column("a", none).append_column("b", none)
+
+    return cut(rows.groupBy("region").applyInArrow(run, "region long, cls long, root long, a long, b long"))
+
+
+def spanning_links(cls: np.ndarray, sets: list[np.ndarray], root: np.ndarray) -> list[tuple[int, int, int, int]]:
+    """(a, b, common, united): links that join a region's components as far as any links do, found from whole sets.
+
+    Shingles of one member only add to no intersection; the others become columns
+    of 0/1 blocks whose products count all intersections at once.
+    """
+    _, group = np.unique(root, return_inverse=True)
+    n = np.array([len(x) for x in sets])
+    odd = np.flatnonzero(group != np.bincount(group).argmax())
+    owner = np.repeat(np.arange(len(sets)), n)
+    key, column, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = times[column] > 1
+    slot = np.cumsum(times > 1) - 1
+    owner, column = owner[shared], slot[column[shared]]
+    common = np.zeros((len(odd), len(sets)), np.float32)
+    order = np.argsort(column, kind="stable")
+    owner, column = owner[order], column[order]
+    for lo in range(0, int(column[-1]) + 1 if len(column) else 0, 1024):
+        a, z = np.searchsorted(column, [lo, lo + 1024])
+        block = np.zeros((len(sets), 1024), np.float32)
+        block[owner[a:z], column[a:z] - lo] = 1
+        common += block[odd] @ block.T
+    common = common.astype(np.int64)
+    united = n[odd][:, None] + n[None, :] - common
+    found, up = [], list(range(int(group.max()) + 1))
+
+    def top(x: int) -> int:
+        while up[x] != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    for i, j in np.argwhere((100 * common >= 75 * united) & (group[odd][:, None] != group[None, :])).tolist():
+        x, y = top(int(group[odd[i]])), top(int(group[j]))
+        if x != y:
+            up[x] = y
+            a, b = int(cls[odd[i]]), int(cls[j])
+            found.append((min(a, b), max(a, b), int(common[i, j]), int(united[i, j])))
+    return found
+
+
+def linked_regions(rows: DataFrame, docs: DataFrame) -> DataFrame:
+    """a, b, common, united: the links that ``spanning_links`` finds in the regions of ``rows``."""
+    if rows.isEmpty():
+        return rows.selectExpr("cls AS a", "cls AS b", "0L AS common", "0L AS united")
+    sets = shingles_of(docs, rows.select("cls").distinct())
+
+    def run(table: pa.Table) -> pa.Table:
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in table.column("own").combine_chunks()]
+        found = spanning_links(table.column("cls").to_numpy(), sets, table.column("root").to_numpy())
+        columns = zip(*found, strict=True) if found else [()] * 4
+        return pa.table({k: pa.array(c, pa.int64()) for k, c in zip(("a", "b", "common", "united"), columns, strict=True)})
 
-    return passing(rows.groupBy("region").applyInArrow(run, "a long, b long").distinct(), classes)
+    return rows.join(sets, "cls").groupBy("region").applyInArrow(run, "a long, b long, common long, united long").distinct()
 
 
 def join(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Rows (doc_id, n, cls), links between classes (a, b, common, united) and roots (node, root).
 
-    Every pair of classes at 3/4 or more is either among the links or connected by
-    them; pairs outside groups that pivots connect are all there.
+    Every pair of classes at 3/4 or more is either among the links or connected by them.
     """
     rows = cut(document_classes(docs))
     named = rows.where("cls IS NOT NULL").groupBy("cls").agg(F.min("n").alias("n"), F.first("cells").alias("cells"), F.min("chk").alias("lo"), F.max("chk").alias("hi"))
@@ -417,7 +484,9 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     links = cut(verified(passing(found.where("members IS NULL").select("a", "b").distinct(), classes), docs))
     large = found.where("members IS NOT NULL").select("members").distinct()
     roots = components(links.select("a", "b"))
-    more = cut(verified(remaining(large, classes, roots), docs))
+    rest = remaining(large, classes, roots)
+    together = linked_regions(rest.where("cls IS NOT NULL").select("region", "cls", "root"), docs)
+    more = cut(verified(rest.where("a IS NOT NULL").select("a", "b").distinct(), docs).union(together))
     if not more.isEmpty():
         links = links.union(more)
         roots = components(links.select("a", "b"))
