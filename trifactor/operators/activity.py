@@ -12,13 +12,13 @@ PART_CATEGORIES = {"SMALL": "game", "MEDIUM": "game", "LARGE": "social", "ECONOM
 
 
 def from_events(events: DataFrame, end: str = "value", cap_minutes: float = 480.0) -> DataFrame:
-    """person_id, start_ts, app, minutes: records end after ``value`` minutes, or at the person's next event, capped."""
+    """person_id, start_ts, app, minutes: records end after ``value`` minutes, or at the person's next event, capped; the last one's end is unknown."""
     rows = events.select("event_id", F.col("user_id").alias("person_id"), F.col("ts").alias("start_ts"), F.col("event_type").alias("app"), F.col("value").cast("double").alias("value"))
     if end == "value":
         return rows.select("person_id", "start_ts", "app", F.col("value").alias("minutes"))
     following = F.lead("start_ts").over(Window.partitionBy("person_id").orderBy("start_ts", "event_id"))
     gap = F.timestamp_diff("MICROSECOND", F.col("start_ts"), following) / F.lit(60e6)
-    return rows.select("person_id", "start_ts", "app", F.least(gap, F.lit(float(cap_minutes))).alias("minutes"))
+    return rows.select("person_id", "start_ts", "app", F.when(gap.isNotNull(), F.least(gap, F.lit(float(cap_minutes)))).alias("minutes"))
 
 
 def from_orders(orders: DataFrame, lineitem: DataFrame, part: DataFrame, invalid: str = "absolute") -> DataFrame:

@@ -32,7 +32,7 @@ def pairs(df: DataFrame, left: Sequence[str], right: Sequence[str], by: Sequence
             x, y = F.col(a).cast("double"), F.col(b).cast("double")
             both = x.isNotNull() & y.isNotNull()
             x, y = F.when(both, x), F.when(both, y)
-            safe = F.when((F.stddev_pop(x) > 0) & (F.stddev_pop(y) > 0), F.corr(x, y))
+            safe = F.try_divide(F.covar_pop(x, y), F.stddev_pop(x) * F.stddev_pop(y))
             cells.append(F.struct(F.lit(a).alias("left"), F.lit(b).alias("right"), F.count(x).alias("n"), safe.alias("r")).alias(f"c{k}"))
         wide = df.groupBy(*by).agg(*cells) if by else df.agg(*cells)
         rows = wide.select(*by, F.explode(F.array(*[f"c{k}" for k in range(len(part))])).alias("c")).select(*by, "c.*")
