@@ -76,11 +76,11 @@ def activity_per_day(spark, d):
 
 
 @query(
-    "SELECT person_id, " + ", ".join(f"round(coalesce(sum(gap) FILTER (WHERE category = '{k}'), 0), 5) AS {b}" for b, k in zip(BEHAVIOUR, activity.CATEGORIES, strict=True))
+    "SELECT person_id, " + ", ".join(f"round(coalesce(sum(gap) FILTER (WHERE category = '{k}'), 0), 9) AS {b}" for b, k in zip(BEHAVIOUR, activity.CATEGORIES, strict=True))
     + " FROM (SELECT *, CASE WHEN later IS NOT NULL THEN least(date_diff('microsecond', start_ts, later) / 60e6::DOUBLE, 480) END AS gap FROM (SELECT *, lead(start_ts) OVER (PARTITION BY person_id ORDER BY start_ts, event_id) AS later FROM urecords)) GROUP BY 1"
 )
 def activity_gap_minutes(spark, d):
-    return rounded(activity.time_spent(c.user_records(spark, d, "next")), 5)
+    return rounded(activity.time_spent(c.user_records(spark, d, "next")), 9)
 
 
 @query("SELECT count(*) AS persons, round(avg(n), 8) AS mean_records, min(n) AS least, max(n) AS most FROM (SELECT person_id, count(*) AS n FROM urecords GROUP BY 1)")
