@@ -12,6 +12,7 @@ from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -108,13 +109,11 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
     width = p + 2 * p * p + 1
 
     def sums(theta: np.ndarray) -> np.ndarray:
-        def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             total = np.zeros((r, width))
             for b in batches:
-                if not len(b):
-                    continue
-                x = (np.stack(b["change"].to_numpy()) - mean) / scale
-                ties, weight = np.stack(b["ties"].to_numpy()), np.stack(b["weight"].to_numpy())
+                x, ties, weight = (b.column(k).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) for k in range(3))
+                x = (x - mean) / scale
                 for k in range(r):
                     eta = np.clip(x @ theta[k], -30, 30)
                     q = 1 / (1 + np.exp(-eta))
@@ -124,9 +123,9 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
                     total[k, p : p + p * p] += ((x * (w * q * (1 - q))[:, None]).T @ x).ravel()
                     total[k, p + p * p : -1] += ((x * (res * res)[:, None]).T @ x).ravel()
                     total[k, -1] += (w * (ties[:, k] * eta - np.logaddexp(0, eta))).sum()
-            yield pd.DataFrame({"k": np.arange(r), "v": list(total)})
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(r, dtype=np.int32)), pa.array(list(total))], names=["k", "v"])
 
-        rows = frame.mapInPandas(run, "k int, v array<double>")
+        rows = frame.mapInArrow(run, "k int, v array<double>")
         got = rows.select("k", F.posexplode("v").alias("at", "x")).groupBy("k", "at").agg(F.sum("x").alias("x")).toPandas()
         out = np.zeros((r, width))
         out[got["k"], got["at"]] = got["x"]
