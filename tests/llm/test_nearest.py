@@ -49,6 +49,22 @@ def test_few_and_no_rows(spark):
     assert ann.nearest(df.limit(0), "vec_id", "embedding", F.col("vec_id") % 100 == 0).count() == 0
 
 
+@pytest.mark.parametrize("hashes", [1, 2, 3])
+def test_recall_holds_with_more_hashes(spark, hashes):
+    rows = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").select("vec_id", "embedding").toPandas()
+    ids, x = rows.vec_id.to_numpy(), np.stack(rows.embedding.to_numpy()).astype(float)
+    family = ann.CrossPolytope(x.shape[1], hashes=hashes)
+    stored, asked = family.buckets(ann._units(x)), np.flatnonzero(ids % 100 == 0)
+    probed, hit = family.probed(ann._units(x[asked])), 0
+    for q, own in zip(asked, probed, strict=True):
+        d = np.sqrt(((x - x[q]) ** 2).sum(1))
+        d[q] = np.inf
+        seen = np.any([np.isin(stored[:, t], own[t]) for t in range(family.tables)], axis=0)
+        hit += seen[np.argsort(d, kind="stable")[:10]].sum()
+    print(hashes, family.probes, hit / (10 * len(asked)))
+    assert hit >= 0.9 * 10 * len(asked)
+
+
 def test_components_equal_union_find(spark):
     draw = np.random.default_rng(2)
     edges = [(int(a), int(b)) for a, b in draw.integers(0, 400, (300, 2))] + [(k, k + 1) for k in range(1000, 1040)] + [(5, 5), (None, 3)]

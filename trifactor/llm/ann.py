@@ -2,7 +2,7 @@
 
 A unit vector is turned by a pseudo-rotation (three rounds of random signs and a
 fast Hadamard transform) and hashed to the nearest signed axis; a table joins
-``hashes`` such values to one bucket. Each vector is stored in one bucket of every
+``hashes`` such values to one bucket (one by default, at every number of rows). Each vector is stored in one bucket of every
 table; a query looks into the ``probes`` buckets of each table that lose least.
 Vectors and probes meet by bucket, each bucket gives its nearest ``k`` of every
 query by exact distances on the original vectors, and the lists are merged.
@@ -34,8 +34,6 @@ PROBES = 6
 BUCKET_ROWS = 4_000
 K = 10
 SEED = 11
-#: Rows a bucket should hold on average; sets the number of hashes a table.
-MEAN_ROWS = 500
 
 
 def hadamard(x: np.ndarray) -> np.ndarray:
@@ -51,9 +49,10 @@ def hadamard(x: np.ndarray) -> np.ndarray:
 class CrossPolytope:
     """The hash family: ``tables`` x ``hashes`` pseudo-rotations, all from one seed."""
 
-    def __init__(self, dim: int, tables: int = TABLES, hashes: int = 1, probes: int = PROBES, seed: int = SEED) -> None:
-        self.dim, self.tables, self.hashes, self.probes = dim, tables, hashes, probes
+    def __init__(self, dim: int, tables: int = TABLES, hashes: int = 1, probes: int | None = None, seed: int = SEED) -> None:
         self.width = 1 << max(1, (dim - 1).bit_length())
+        # with more hashes a table the same share of its buckets is probed
+        self.dim, self.tables, self.hashes, self.probes = dim, tables, hashes, PROBES * self.width ** (hashes - 1) if probes is None else probes
         self.signs = np.random.default_rng(seed).choice([-1.0, 1.0], (tables, hashes, 3, self.width))
 
     def turned(self, unit: np.ndarray, table: int, k: int) -> np.ndarray:
@@ -118,22 +117,20 @@ def _units(x: np.ndarray) -> np.ndarray:
 
 
 def nearest(
-    vectors: DataFrame, id_col: str, vector_col: str, is_query, dim: int | None = None, k: int = K, tables: int = TABLES, probes: int = PROBES, hashes: int | None = None
+    vectors: DataFrame, id_col: str, vector_col: str, is_query, dim: int | None = None, k: int = K, tables: int = TABLES, probes: int | None = None, hashes: int = 1
 ) -> DataFrame:
     """query_id, rank, vec_id, score: the nearest rows found of every row that meets ``is_query`` (a Column).
 
-    ``dim`` defaults to the commonest vector length. ``hashes`` defaults to as many
-    as give buckets of about MEAN_ROWS rows. Score is the Euclidean distance.
+    ``dim`` defaults to the commonest vector length. ``probes`` defaults to PROBES for
+    one hash a table, and grows with the hashes. Score is the Euclidean distance.
     """
     kind = "array<float>" if vectors.select(vector_col).dtypes[0][1] == "array<float>" else "array<double>"
     held = cut(vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast(kind).alias("v"), F.coalesce(is_query, F.lit(False)).alias("q")).where("id IS NOT NULL AND v IS NOT NULL"))
     if dim is None:
         common = held.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), "n").first()
         dim = max(1, common["n"]) if common else 1
-    if hashes is None:
-        sides = 2 << max(1, (dim - 1).bit_length())
-        hashes = max(1, math.floor(math.log(max(held.count() / MEAN_ROWS, 1)) / math.log(sides) + 0.5))
     family = CrossPolytope(dim, tables, hashes, probes)
+    probes = family.probes
 
     def store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -149,8 +146,9 @@ def nearest(
 
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part = b.slice(lo, 500)
+            step = max(1, 48_000 // (tables * probes))
+            for lo in range(0, b.num_rows, step):
+                part = b.slice(lo, step)
                 rows, x = usable(part.column(1), dim)
                 where = family.probed(_units(x)).ravel() if len(x) else np.zeros(0, np.int64)
                 tab = np.tile(np.repeat(np.arange(tables, dtype=np.int32), probes), len(rows))
