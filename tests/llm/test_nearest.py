@@ -49,6 +49,18 @@ def test_few_and_no_rows(spark):
     assert ann.nearest(df.limit(0), "vec_id", "embedding", F.col("vec_id") % 100 == 0).count() == 0
 
 
+@pytest.mark.parametrize("n", [1, 2, 5, 9, 11])
+def test_few_rows_give_all_candidates(spark, n):
+    x = np.random.default_rng(n).normal(size=(n, 64))
+    x[-1] = -x[0] if n > 1 else x[-1]
+    rows = [(k, v.tolist()) for k, v in enumerate(x)] + [(1, x[min(1, n - 1)].tolist())] * (20 * (n > 1)) + [(50, [0.0] * 64), (100, None)]
+    got = ann.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), "vec_id", "embedding", F.col("vec_id") % 100 == 0).collect()
+    d = np.sqrt(((x - x[0]) ** 2).sum(1))
+    want = [int(k) for k in np.argsort(d, kind="stable") if k][:10]
+    assert [(r.query_id, r.rank, r.vec_id) for r in sorted(got)] == [(0, k + 1, v) for k, v in enumerate(want)]
+    assert [r.score for r in sorted(got)] == pytest.approx([d[k] for k in want])
+
+
 @pytest.mark.parametrize("hashes", [1, 2, 3])
 def test_recall_holds_with_more_hashes(spark, hashes):
     rows = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").select("vec_id", "embedding").toPandas()

@@ -11,8 +11,9 @@ Buckets of more than ``BUCKET_ROWS`` rows are dealt over several groups, to each
 of which the probes go, so no group grows with a hot bucket and none is cut.
 Vectors that are null, zero, of another length than asked for, or hold null or
 non-finite components take no part. Rows of one id count once, by the nearest; a
-query's own id is no candidate. Ties go to the smaller id. Fewer candidates than
-``k`` give fewer rows; an empty table gives none.
+query's own id is no candidate. Ties go to the smaller id. A query whose probed
+buckets hold fewer than ``k`` candidates is compared with all rows, in blocks, so
+only a table of fewer candidates than ``k`` gives fewer rows; an empty one gives none.
 """
 
 from __future__ import annotations
@@ -183,7 +184,41 @@ def nearest(
     keys = ["tab", "bucket", "share"]
     found = asked.groupBy(*keys).cogroup(stored.groupBy(*keys)).applyInPandas(match, "query_id long, vec_id long, score double")
     order = Window.partitionBy("query_id").orderBy("score", "vec_id")
-    return found.groupBy("query_id", "vec_id").agg(F.min("score").alias("score")).withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+    def merged(lists: DataFrame) -> DataFrame:
+        best = lists.groupBy("query_id", "vec_id").agg(F.min("score").alias("score")).withColumn("rank", F.row_number().over(order))
+        return best.where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+    found = cut(merged(found))
+    whole = lambda it: (b.take(pa.array(usable(b.column(1), dim)[0])) for b in it)
+    full = found.where(F.col("rank") == k).select(F.col("query_id").alias("id"))
+    short = cut(held.where("q").select("id", "v").mapInArrow(whole, f"id long, v {kind}").join(full, "id", "left_anti"))
+    if short.isEmpty():
+        return found
+
+    def match_all(_key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        # rows of one id stand together, so no id can fill a list by its repeats
+        out = [pd.DataFrame({"query_id": pd.Series(dtype="int64"), "vec_id": pd.Series(dtype="int64"), "score": pd.Series(dtype="float64")})]
+        if len(left) and len(right):
+            ids, x = right["id"].to_numpy(), np.stack(right["v"].to_numpy()).astype(float)
+            rows = np.argsort(ids, kind="stable")
+            ids, x = ids[rows], x[rows]
+            names, starts = np.unique(ids, return_index=True)
+            for q, v in zip(left["id"].to_numpy(), left["v"], strict=True):
+                gap = x - np.asarray(v, float)
+                d = np.minimum.reduceat(np.sqrt((gap * gap).sum(1)), starts)
+                d[names == q] = np.inf
+                first = np.argsort(d, kind="stable")[:k]
+                first = first[np.isfinite(d[first])]
+                out.append(pd.DataFrame({"query_id": q, "vec_id": names[first], "score": d[first]}))
+        return pd.concat(out)
+
+    every = held.select("id", "v").mapInArrow(whole, f"id long, v {kind}")
+    blocks, parts = (F.lit(1 + n // BUCKET_ROWS) for n in (held.count(), short.count()))
+    left = short.withColumn("part", F.pmod(F.xxhash64("id"), parts).cast("int")).withColumn("block", F.explode(F.sequence(F.lit(0), (blocks - 1).cast("int"))))
+    right = every.withColumn("block", F.pmod(F.xxhash64("id"), blocks).cast("int")).withColumn("part", F.explode(F.sequence(F.lit(0), (parts - 1).cast("int"))))
+    exact = left.groupBy("part", "block").cogroup(right.groupBy("part", "block")).applyInPandas(match_all, "query_id long, vec_id long, score double")
+    return found.join(short.select(F.col("id").alias("query_id")).distinct(), "query_id", "left_anti").unionByName(merged(exact))
 
 
 def _smallest(d: np.ndarray, k: int) -> np.ndarray:
