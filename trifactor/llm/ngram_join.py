@@ -401,10 +401,7 @@ def remaining(large: DataFrame, classes: DataFrame, roots: DataFrame) -> DataFra
         i, j = open_pairs(table.column("n").to_numpy(), table.column("cells").to_pylist(), table.column("root").to_numpy())
         if len(i) <= DENSE * len(cls):
             none = pa.nulls(len(i), pa.int64())
-            pivots = set(cls[np.argsort(mix(cls.view(np.uint64)), kind="stable")[:PIVOTS]].tolist())
-            new = np.array([x not in pivots and y not in pivots for x, y in zip(cls[i].tolist(), cls[j].tolist(), strict=True)], bool)
-            out = pa.table({"region": none, "cls": none, "root": none, "a": np.minimum(cls[i], cls[j]), "b": np.maximum(cls[i], cls[j])})
-            return out.filter(pa.array(new))
+            return pa.table({"region": none, "cls": none, "root": none, "a": np.minimum(cls[i], cls[j]), "b": np.maximum(cls[i], cls[j])})
         own = table.select(["region", "cls", "root"]).take(pa.array(np.union1d(i, j)))
         none = pa.nulls(len(own), pa.int64())
         return own.append_column("a", none).append_column("b", none)
@@ -481,12 +478,15 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     bits = _bucket_bits(docs)
     keys, counts = frequent_shingles(docs, bits)
     found = cut(regions(docs, keys, counts, bits))
-    links = cut(verified(passing(found.where("members IS NULL").select("a", "b").distinct(), classes), docs))
+    pivoted = found.where("members IS NULL").select("a", "b").distinct()
+    links = cut(verified(passing(pivoted, classes), docs))
     large = found.where("members IS NOT NULL").select("members").distinct()
     roots = components(links.select("a", "b"))
     rest = remaining(large, classes, roots)
     together = linked_regions(rest.where("cls IS NOT NULL").select("region", "cls", "root"), docs)
-    more = cut(verified(rest.where("a IS NOT NULL").select("a", "b").distinct(), docs).union(together))
+    # only pairs that met as pivots are verified already: the first members of a part of a region need not be its pivots
+    single = rest.where("a IS NOT NULL").select("a", "b").distinct().join(pivoted, ["a", "b"], "left_anti")
+    more = cut(verified(single, docs).union(together))
     if not more.isEmpty():
         links = links.union(more)
         roots = components(links.select("a", "b"))
