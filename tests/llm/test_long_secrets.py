@@ -1,0 +1,24 @@
+import random
+import string
+
+import pytest
+
+pytest.importorskip("trifactor.llm")
+from trifactor.llm import pii  # noqa: E402
+
+
+@pytest.mark.parametrize("n", [201, 300, 1000, 100_000])
+def test_long_values_are_proposed_whole(n):
+    r = random.Random(n)
+    secret = "".join(r.choice(string.ascii_letters + string.digits) for _ in range(n))
+    assert ("secret", 0, n) in pii.proposals(secret)
+    assert ("secret", 9, 9 + n) in pii.proposals(f"token = '{secret}' and more")
+
+
+def test_redacted_leaves_nothing_of_a_long_value(spark):
+    r = random.Random(5)
+    secret = "".join(r.choice(string.ascii_letters + string.digits) for _ in range(1000))
+    texts = [f"api token = '{secret}' ok", f"secret: {secret}!", f"the key is {secret}"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for row in pii.redacted(docs).collect():
+        assert "<secret>" in row.text and not any(secret[k : k + 8] in row.text for k in range(len(secret) - 7)), row.text

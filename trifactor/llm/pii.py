@@ -36,6 +36,8 @@ ROUNDS = 60
 DEPTH = 4
 RATE = 0.3
 SEED = 17
+#: Letters of a span that features look at.
+CLIP = 200
 
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
@@ -90,8 +92,8 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 
 
 #: Generators: what they find is proposed, whatever it turns out to be.
-_RUN = re.compile(r"(?<![A-Za-z0-9_+/=-])[A-Za-z0-9_+/=-]{16,200}+(?![A-Za-z0-9_+/=-])")
-_ASSIGNED = re.compile(r"(?<![A-Za-z])[A-Za-z_-]{2,30}+ ?[=:] ?[\"']?([^\s\"',;]{8,200}+)")
+_RUN = re.compile(r"(?<![A-Za-z0-9_+/=-])[A-Za-z0-9_+/=-]{16,}+(?![A-Za-z0-9_+/=-])")
+_ASSIGNED = re.compile(r"(?<![A-Za-z])[A-Za-z_-]{2,30}+ ?[=:] ?[\"']?([^\s\"',;]{8,}+)")
 _WRITTEN = re.compile(r"[A-Za-z0-9._-]{1,64}+ ?[\[(]at[\])] ?[A-Za-z0-9-]{1,64}+(?: ?(?:\.|[\[(]dot[\])]) ?[A-Za-z0-9-]{1,64}+)+")
 _NATIONAL = re.compile(r"(?<![0-9+])\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9])")
 _SSN = re.compile(r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])")
@@ -131,8 +133,9 @@ FEATURES = (
 
 
 def features(text: str, kind: str, start: int, end: int) -> list[float]:
-    """Format of a span and the words and signs around it."""
-    s, n = text[start:end], end - start
+    """Format of a span (of its first CLIP letters) and the words and signs around it."""
+    s = text[start : min(end, start + CLIP)]
+    n = len(s)
     before = text[max(0, start - 40) : start]
     low = before.lower()
     count: dict[str, int] = {}
