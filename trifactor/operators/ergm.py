@@ -9,15 +9,17 @@ are counted, and simulated for goodness of fit.
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.dist import TABLE3, normal_two_sided
 from ..functions.keyed import uniform
+from ..sources.shared import cut
 from .features import numbered
 from .networks import RELATIONS, mutual_ties, transitive_triads
 
@@ -70,6 +72,40 @@ def change_frame(nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], cla
     return _with_ties(_ends(pairs, nodes, [*numbers, *classes]), edges, numbers, classes, relations).withColumn("weight", F.array(*[F.lit(1.0)] * len(relations)))
 
 
+def pair_totals(nodes: DataFrame, numbers: Sequence[str], classes: Sequence[str]) -> DataFrame:
+    """term, whole: the change statistics summed over all ordered pairs, from sums and ranks instead of pairs.
+
+    A value in place k of n (from 0, in sorted order) is the larger one in k unordered
+    pairs and the smaller one in n - 1 - k. Equal values share their places, so they are
+    counted first and meet as one row. Null attributes take no part in their term.
+    """
+    people = nodes.agg(F.count("*").cast("double").alias("n")).first()["n"]
+    parts = [nodes.sparkSession.createDataFrame([("edges", people * (people - 1))], "term string, whole double")]
+    for a in numbers:
+        v = F.col(a).cast("double")
+        parts.append(nodes.agg(F.sum(v).alias("s")).select(F.explode(F.array(*[F.struct(F.lit(f"{k}.{a}").alias("term"), (F.col("s") * (people - 1)).alias("whole")) for k in ("sender", "receiver")])).alias("c")).select("c.*"))
+        parts.append(_gaps(nodes.select(v.alias("v")).where("v IS NOT NULL")).select(F.lit(f"absdiff.{a}").alias("term"), "whole"))
+    for m in classes:
+        same = nodes.where(F.col(m).isNotNull()).groupBy(m).count()
+        parts.append(same.agg(F.sum(F.col("count") * (F.col("count") - 1)).cast("double").alias("whole")).select(F.lit(f"match.{m}").alias("term"), "whole"))
+    return reduce(DataFrame.union, parts)
+
+
+def _gaps(values: DataFrame) -> DataFrame:
+    """whole: the absolute differences of ``v`` over all ordered pairs; ranges of values are ranked apart, their offsets are one row a range."""
+    counted = values.groupBy("v").agg(F.count("*").alias("c")).repartitionByRange("v").withColumn("range", F.spark_partition_id())
+    counted = cut(counted)
+    before, total = {}, 0
+    for row in counted.groupBy("range").agg(F.sum("c").alias("c"), F.min("v").alias("lo")).orderBy("lo").collect():
+        before[row["range"]] = total
+        total += row["c"]
+    offset = F.create_map(*[F.lit(x) for kv in before.items() for x in kv]) if before else F.create_map(F.lit(0), F.lit(0))
+    place = F.sum("c").over(Window.partitionBy("range").orderBy("v")) - F.col("c") + offset[F.col("range")]
+    # c equal values: each is larger than ``place`` others and smaller than the rest
+    ranked = counted.withColumn("place", place)
+    return ranked.agg(F.sum(2.0 * F.col("v") * F.col("c") * (F.col("place") - (F.lit(total) - F.col("place") - F.col("c")))).alias("whole"))
+
+
 def sampled_frame(nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], classes: Sequence[str], m: int = 20, seed: int = 42, relations: Sequence[str] = RELATIONS) -> DataFrame:
     """As change_frame, on all ties and about ``m`` keyed non-ties per tie, which weigh the inverse of their rate.
 

@@ -356,11 +356,7 @@ def ergm_null_model(spark, d):
 def ergm_score_at_zero(spark, d):
     """Gradient of the log-likelihood at zero weights: observed minus half of all pairs' changes."""
     nodes, want = _attributes(spark, d), ("edges", "sender.n", "receiver.e", "absdiff.o", "match.m1")
-    names = ergm.term_names(NUMBERS, CLASSES)
-    frame = ergm.change_frame(nodes, c.edges(spark, d), NUMBERS, CLASSES)
-    all_ = frame.agg(*[F.sum(F.col("change")[names.index(t)]).alias(f"a{k}") for k, t in enumerate(want)])
-    cells = F.array(*[F.struct(F.lit(t).alias("term"), F.col(f"a{k}").alias("whole")) for k, t in enumerate(want)])
-    whole = all_.select(F.explode(cells).alias("c")).select("c.*")
+    whole = ergm.pair_totals(nodes, ("n", "e", "o"), ("m1",)).where(F.col("term").isin(*want))
     seen = ergm.statistics(nodes, c.edges(spark, d), NUMBERS, CLASSES).join(F.broadcast(whole), "term")
     return seen.select("relation", "term", F.round(F.col("value") - 0.5 * F.col("whole"), 2).alias("score"))
 
