@@ -3,6 +3,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from trifactor.operators import ergm
+from trifactor.plans import study
 
 
 def test_pair_totals_equal_all_pairs(spark):
@@ -24,3 +25,11 @@ def test_pair_totals_beyond_the_bound_of_pairs(spark):
     n = 20_000
     got = {r.term: r.whole for r in ergm.pair_totals(nodes, ["n"], ["m1"]).collect()}
     assert got == {"edges": n * (n - 1), "sender.n": (n - 1) * n * (n - 1) / 2, "receiver.n": (n - 1) * n * (n - 1) / 2, "absdiff.n": (n**3 - n) / 3, "match.m1": 2 * (n // 2) * (n // 2 - 1)}
+
+
+@pytest.mark.parametrize(("limit", "sampled"), [(ergm.MAX_DYADS, False), (10, True)])
+def test_report_fits_all_pairs_where_they_can_be_built(spark, monkeypatch, limit, sampled):
+    seen = []
+    monkeypatch.setattr(ergm, "MAX_DYADS", limit)
+    monkeypatch.setattr(study, "_table", lambda spark, d, s: seen.append(s) or spark.createDataFrame([("A", "edges", -1.0, "***")], "relation string, term string, estimate double, stars string"))
+    assert study.ergm_report(spark, "/root/testdata/sf0.001").count() == 1 and seen == [sampled]

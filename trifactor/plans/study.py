@@ -374,7 +374,8 @@ def ergm_sampled(spark, d):
 
 @query(None)
 def ergm_report(spark, d):
-    return ergm.report(_table(spark, d, True))
+    n = c.people(spark, d).count()
+    return ergm.report(_table(spark, d, n * (n - 1) > ergm.MAX_DYADS))
 
 
 @query(None)
