@@ -244,11 +244,10 @@ def brute_lines(rows):
         for number, x in line_dedup.lines_of(t[1], line_dedup.MIN_WORDS):
             where[x].append((t[0] is None, t[0] or 0, place, number))
     lines = list(where)
-    sims = line_dedup.simhashes(lines)
     group = list(range(len(lines)))
     for i in range(len(lines)):
         for j in range(i):
-            if bin(int(sims[i] ^ sims[j])).count("1") <= line_dedup.BITS and line_dedup._letters_or_words(lines[i], lines[j], line_dedup.SIMILARITY):
+            if line_dedup.fuzzy(lines[i]) and line_dedup.fuzzy(lines[j]) and line_dedup.edit_similar(lines[i], lines[j]):
                 a, b = group[i], group[j]
                 group = [b if g == a else g for g in group]
     drop = collections.defaultdict(set)
@@ -278,7 +277,8 @@ def test_line_dedup_equals_brute_force(docs, rows, none):
 
 def test_line_dedup_large_meetings(spark, monkeypatch):
     monkeypatch.setattr(line_dedup, "MEETING", 8)
-    monkeypatch.setattr(line_dedup, "PIVOTS", 2)
+    monkeypatch.setattr(line_dedup, "WHOLE", 2)
+    monkeypatch.setattr(line_dedup, "RARE", 2)
     r = random.Random(6)
     base = prose(r, 60)
     rows = [(k, base[:a] + r.choice("xyz") + base[a:] if (a := r.randint(0, len(base))) % 3 else base.replace("a", "b", r.randint(0, 2))) for k in range(60)]
@@ -299,7 +299,7 @@ def test_edit_similarity_equals_full_table():
 
     r = random.Random(9)
     for _ in range(3000):
-        a = "".join(r.choice("abc") for _ in range(r.randint(0, 12)))
+        a = "".join(r.choice("ab ") for _ in range(r.randint(0, 12)))
         b = "".join(c for c in a if r.random() > 0.15) + r.choice(["", "a", "bc"])
         n = max(len(a), len(b))
         assert line_dedup.edit_similar(a, b, 0.7) == (distance(a, b) <= int(0.3 * n + 1e-9))

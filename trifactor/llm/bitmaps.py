@@ -19,6 +19,11 @@ class Wanted:
         slot = name % (1 << BITS)
         return bool(self.flags[slot >> 3] >> (slot & 7) & 1)
 
+    def holds(self, names: np.ndarray) -> np.ndarray:
+        """The answer for each of many names."""
+        slot = names.view(np.uint64) & np.uint64((1 << BITS) - 1)
+        return (np.frombuffer(self.flags, np.uint8)[(slot >> np.uint64(3)).astype(np.int64)] >> (slot & np.uint64(7)).astype(np.uint8) & 1).astype(bool)
+
 
 def wanted(names: DataFrame) -> Wanted:
     """From a DataFrame of one long column; 2**(BITS - 15) rows of 4 KB at most reach the driver."""
