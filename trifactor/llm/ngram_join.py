@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 from .bitmaps import wanted as marks_of
 from .components import components
 from .storage import cut, scale_partitions
-from .words import mix, shingle_sets
+from .words import distinct, distinct_pairs, mix, shingle_sets
 
 #: Shingles known as frequent to all tasks, at most (12 bytes each), and from how many documents on.
 HOT_ROWS = 1 << 20
@@ -234,12 +234,12 @@ def regions(docs: DataFrame, keys: np.ndarray, counts: np.ndarray, bits: int) ->
                 else:
                     halves = [members[k : k + REGION // 2] for k in range(0, size, REGION // 2)]
                     large += [np.concatenate([halves[i], halves[j]]).tolist() for i in range(len(halves)) for j in range(i)]
-        pairs = np.unique(np.stack([np.concatenate(left), np.concatenate(right)], 1), axis=0)
-        n = len(pairs)
+        one, two = distinct_pairs(np.concatenate(left), np.concatenate(right))
+        n = len(one)
         return pa.table(
             {
-                "a": pa.array(np.r_[pairs[:, 0], np.zeros(len(large), np.int64)], mask=np.arange(n + len(large)) >= n),
-                "b": pa.array(np.r_[pairs[:, 1], np.zeros(len(large), np.int64)], mask=np.arange(n + len(large)) >= n),
+                "a": pa.array(np.r_[one, np.zeros(len(large), np.int64)], mask=np.arange(n + len(large)) >= n),
+                "b": pa.array(np.r_[two, np.zeros(len(large), np.int64)], mask=np.arange(n + len(large)) >= n),
                 "members": pa.array([None] * n + large, pa.list_(pa.int64())),
             }
         )
@@ -380,7 +380,7 @@ def open_pairs(n: np.ndarray, cells: list[bytes], root: np.ndarray) -> tuple[np.
             note(at[odd][i], y_at[j], d)
         for i, j, d in voronoi_pairs(flat[~odd], y[y_odd], radius):
             note(at[~odd][i], y_at[y_odd][j], d)
-    code = np.unique(np.concatenate(found)) if found else np.zeros(0, np.int64)
+    code = distinct(np.concatenate(found)) if found else np.zeros(0, np.int64)
     return code // len(n), code % len(n)
 
 

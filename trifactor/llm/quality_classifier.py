@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .quality_rules import base_counts
 from .storage import cut
-from .words import chunks, hashed_words, text_bytes
+from .words import chunks, distinct, hashed_words, text_bytes
 
 FEATURES = 256
 GAMMA = 0.05
@@ -72,7 +72,7 @@ def statistics(column: pa.Array) -> np.ndarray:
             if b > a:
                 own = words[a:b]
                 out[k, put["same_next"]] = (own[1:] == own[:-1]).sum() / (b - a)
-                out[k, put["distinct"]] = len(np.unique(own)) / (b - a)
+                out[k, put["distinct"]] = len(distinct(own)) / (b - a)
                 out[k, put["upper_words"]] = shout[a:b].sum() / (b - a)
                 out[k, put["odd_ends"]] = odd[a:b].sum() / (b - a)
                 out[k, put["longest"]] = np.log1p((ends[a:b] - starts[a:b]).max())
