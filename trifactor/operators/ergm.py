@@ -63,13 +63,16 @@ def dependent_statistics(edges: DataFrame) -> DataFrame:
 
 
 def change_frame(nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], classes: Sequence[str], relations: Sequence[str] = RELATIONS, max_dyads: int = MAX_DYADS) -> DataFrame:
-    """src, dst, weight, change (array), ties (array of 0/1, one a relation): all ordered pairs, built once for all relations."""
+    """src, dst, change (array), mask (bit k: a tie in relation k), weight: all ordered pairs, built once for all relations.
+
+    The pairs and both ends' attributes are written once; changes follow from them in each scan.
+    """
     n = nodes.count()
     if n * (n - 1) > max_dyads:
         raise ValueError(f"{n * (n - 1)} ordered pairs; use sampled_frame")
     ids = nodes.select(F.col("person_id").alias("src"))
-    pairs = ids.crossJoin(F.broadcast(nodes.select(F.col("person_id").alias("dst")))).where("src <> dst")
-    return _with_ties(_ends(pairs, nodes, [*numbers, *classes]), edges, numbers, classes, relations).withColumn("weight", F.array(*[F.lit(1.0)] * len(relations)))
+    pairs = ids.crossJoin(F.broadcast(nodes.select(F.col("person_id").alias("dst")))).where("src <> dst").withColumn("weight", F.lit(1.0))
+    return _with_changes(pairs, nodes, edges, numbers, classes, relations)
 
 
 def pair_totals(nodes: DataFrame, numbers: Sequence[str], classes: Sequence[str]) -> DataFrame:
@@ -117,16 +120,17 @@ def sampled_frame(nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], cl
     per_node = max(1, round(m * ties.count() / max(n, 1)))
     drawn = ids.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(per_node - 1)))).withColumn("place", F.floor(uniform(seed, "dyad", F.col("person_id"), F.col("k")) * n).cast("long"))
     drawn = drawn.select(F.col("person_id").alias("src"), "place").join(ids.withColumnRenamed("person_id", "dst"), "place").where("src <> dst").select("src", "dst").distinct()
-    free = drawn.join(ties, ["src", "dst"], "left_anti")
+    free = cut(drawn.join(ties, ["src", "dst"], "left_anti"))
     rate = free.count() / (n * (n - 1) - ties.count())
-    pairs = ties.withColumn("w", F.lit(1.0)).union(free.withColumn("w", F.lit(1 / rate)))
-    return _with_ties(_ends(pairs, nodes, [*numbers, *classes]), edges, numbers, classes, relations, ["w"]).withColumn("weight", F.array(*[F.col("w")] * len(relations)))
+    pairs = ties.withColumn("weight", F.lit(1.0)).union(free.withColumn("weight", F.lit(1 / rate)))
+    return _with_changes(pairs, nodes, edges, numbers, classes, relations)
 
 
-def _with_ties(rows: DataFrame, edges: DataFrame, numbers: Sequence[str], classes: Sequence[str], relations: Sequence[str], more: Sequence[str] = ()) -> DataFrame:
-    wide = edges.groupBy("src", "dst").agg(*[F.max((F.col("relation") == r).cast("double")).alias(f"y{k}") for k, r in enumerate(relations)])
-    joined = rows.withColumn("change", F.array(*_change(numbers, classes))).select("src", "dst", "change", *more).join(wide, ["src", "dst"], "left")
-    return joined.withColumn("ties", F.array(*[F.coalesce(f"y{k}", F.lit(0.0)) for k in range(len(relations))])).select("src", "dst", "change", "ties", *more)
+def _with_changes(pairs: DataFrame, nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], classes: Sequence[str], relations: Sequence[str]) -> DataFrame:
+    bits = reduce(lambda x, y: x.bitwiseOR(y), [F.when(F.max(F.col("relation") == r), F.lit(1 << k)).otherwise(F.lit(0)) for k, r in enumerate(relations)])
+    ties = edges.groupBy("src", "dst").agg(bits.alias("mask"))
+    rows = cut(_ends(pairs.join(ties, ["src", "dst"], "left").withColumn("mask", F.coalesce("mask", F.lit(0))), nodes, [*numbers, *classes]))
+    return rows.select("src", "dst", F.array(*_change(numbers, classes)).alias("change"), "mask", "weight")
 
 
 def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELATIONS, max_iter: int = 25, tol: float = 1e-8, ridge: float = 1e-8) -> pd.DataFrame:
@@ -138,61 +142,63 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
     Weighted pairs give sandwich errors.
     """
     r, p = len(relations), len(terms)
-    frame = frame.select("change", "ties", "weight").persist()
+    frame = frame.select("change", "mask", "weight")
     stats = frame.select(*[F.col("change")[k].alias(f"c{k}") for k in range(p)]).agg(*[F.avg(f"c{k}").alias(f"m{k}") for k in range(p)], *[F.stddev_pop(f"c{k}").alias(f"s{k}") for k in range(p)]).first()
     mean = np.array([0.0 if k == 0 else stats[f"m{k}"] for k in range(p)])
     scale = np.array([1.0 if k == 0 or not stats[f"s{k}"] else stats[f"s{k}"] for k in range(p)])
-    width = p + 2 * p * p + 1
+    info_at, last = slice(p, p + p * p), p + p * p
+
+    def sums(theta: np.ndarray, open_: Sequence[int], meat: bool = False) -> np.ndarray:
+        """A row a relation (zero but for ``open_`` ones): gradient, information (``meat``: squared scores in its place), likelihood."""
 
-    def sums(theta: np.ndarray) -> np.ndarray:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            total = np.zeros((r, width))
+            total = np.zeros((r, last + 1))
             for b in batches:
-                x, ties, weight = (b.column(k).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) for k in range(3))
-                x = (x - mean) / scale
-                for k in range(r):
-                    eta = np.clip(x @ theta[k], -30, 30)
-                    q = 1 / (1 + np.exp(-eta))
-                    w = np.where(ties[:, k] > 0, 1.0, weight[:, k])
-                    res = w * (ties[:, k] - q)
+                x = (b.column(0).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) - mean) / scale
+                mask, weight = b.column(1).to_numpy(), b.column(2).to_numpy()
+                eta = np.clip(x @ theta.T, -30, 30)
+                q = 1 / (1 + np.exp(-eta))
+                for k in open_:
+                    tie = (mask >> k & 1).astype(float)
+                    w = np.where(tie > 0, 1.0, weight)
+                    res = w * (tie - q[:, k])
                     total[k, :p] += x.T @ res
-                    total[k, p : p + p * p] += ((x * (w * q * (1 - q))[:, None]).T @ x).ravel()
-                    total[k, p + p * p : -1] += ((x * (res * res)[:, None]).T @ x).ravel()
-                    total[k, -1] += (w * (ties[:, k] * eta - np.logaddexp(0, eta))).sum()
+                    total[k, info_at] += ((x * (res * res if meat else w * q[:, k] * (1 - q[:, k]))[:, None]).T @ x).ravel()
+                    total[k, last] += (w * (tie * eta[:, k] - np.logaddexp(0, eta[:, k]))).sum()
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(r, dtype=np.int32)), pa.array(list(total))], names=["k", "v"])
 
         rows = frame.mapInArrow(run, "k int, v array<double>")
         got = rows.select("k", F.posexplode("v").alias("at", "x")).groupBy("k", "at").agg(F.sum("x").alias("x")).toPandas()
-        out = np.zeros((r, width))
+        out = np.zeros((r, last + 1))
         out[got["k"], got["at"]] = got["x"]
         return out
 
     theta = np.zeros((r, p))
-    now = sums(theta)
+    now = sums(theta, range(r))
     passes, done = np.zeros(r, int), np.zeros(r, bool)
     step = np.zeros((r, p))
     for _ in range(max_iter):
         for k in np.flatnonzero(~done):
-            info = now[k, p : p + p * p].reshape(p, p)
+            info = now[k, info_at].reshape(p, p)
             step[k] = np.linalg.lstsq(info + ridge * np.eye(p), now[k, :p], rcond=1e-12)[0]
         trial = theta + np.where(done[:, None], 0, step)
-        new = sums(trial)
+        left = np.flatnonzero(~done).tolist()
+        new = np.where(done[:, None], now, sums(trial, left))
         for _ in range(8):
             worse = (new[:, -1] < now[:, -1] - 1e-9 * np.abs(now[:, -1])) & ~done
             if not worse.any():
                 break
             step[worse] /= 2
             trial[worse] = theta[worse] + step[worse]
-            new = sums(trial)
+            new = np.where(done[:, None], now, sums(trial, left))
         passes[~done] += 1
         theta, now = trial, new
         done |= np.abs(step).max(1) < tol
         if done.all():
             break
-    frame.unpersist()
-    rows = []
+    squares, rows = sums(theta, range(r), meat=True), []
     for k, name in enumerate(relations):
-        info, meat = now[k, p : p + p * p].reshape(p, p), now[k, p + p * p : -1].reshape(p, p)
+        info, meat = now[k, info_at].reshape(p, p), squares[k, info_at].reshape(p, p)
         inverse = np.linalg.pinv(info)
         cov = inverse @ meat @ inverse if not np.allclose(info, meat, rtol=0.5) else inverse
         back = np.diag(1 / scale)
