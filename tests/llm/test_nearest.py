@@ -39,6 +39,8 @@ def test_hot_buckets_are_dealt_and_lose_nothing(spark, monkeypatch):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
     plain = sorted(map(tuple, ann.nearest(df, "vec_id", "embedding", F.col("vec_id") % 100 == 0).collect()))
     monkeypatch.setattr(ann, "BUCKET_ROWS", 20)
+    monkeypatch.setattr(ann, "SLOT_ROWS", 100)
+    monkeypatch.setattr(ann, "QUERY_ROWS", 2)
     assert sorted(map(tuple, ann.nearest(df, "vec_id", "embedding", F.col("vec_id") % 100 == 0).collect())) == plain
 
 
