@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 from dataclasses import dataclass, replace
 
 import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 
 @dataclass(frozen=True)
@@ -71,12 +75,15 @@ def _penalty(params: Params, settings: Settings) -> float:
     return sum(np.abs(w).sum() for w in params) if settings.reg == "l1" else 0.0
 
 
-def gradient(params: Params, x: np.ndarray, y: np.ndarray, settings: Settings = Settings(), mask: np.ndarray | None = None) -> Params:
+def gradient(params: Params, x: np.ndarray, y: np.ndarray, settings: Settings = Settings(), mask: np.ndarray | None = None, weights: np.ndarray | None = None) -> Params:
+    """``weights`` count rows more or less than once."""
     known = ~np.isnan(y)
     x, y = x[known], y[known]
     m = mask[known] if mask is not None else None
     h, p = forward(params, x, settings, m)
     d = (p - _target(y, settings)) / (1 if settings.reduction == "sum" else max(len(y), 1))
+    if weights is not None:
+        d = d * weights[known][:, None]
     out = [h.T @ d, d.sum(0)]
     if len(params) == 4:
         back = d @ params[2].T
@@ -103,21 +110,69 @@ class Adam:
         return out
 
 
-def fit(x: np.ndarray, y: np.ndarray, settings: Settings = Settings(), seed: str = "42", trace: list | None = None) -> Params:
+def fit(x: np.ndarray, y: np.ndarray, settings: Settings = Settings(), seed: str = "42", trace: list | None = None, weights: np.ndarray | None = None) -> Params:
     """Full-batch training; rows with nan labels have no part in it."""
     known = ~np.isnan(y)
-    x, y = x[known], y[known]
+    x, y, weights = x[known], y[known], weights[known] if weights is not None else None
     params = start(x.shape[1], settings, seed)
     draw = np.random.default_rng(int(hashlib.md5(("drop" + seed).encode()).hexdigest()[:8], 16))
     adam = Adam(params, settings.lr)
     for _ in range(settings.epochs):
         mask = (draw.random((len(x), settings.hidden)) < settings.keep) / settings.keep if settings.hidden and settings.keep < 1 else None
-        params = adam.step(params, gradient(params, x, y, settings, mask))
+        params = adam.step(params, gradient(params, x, y, settings, mask, weights))
         if trace is not None:
             trace.append(loss(params, x, y, settings))
     return params
 
 
+def class_weights(y: np.ndarray) -> np.ndarray:
+    """Weights that give both classes half of all rows' weight (nan labels: one)."""
+    out = np.ones(len(y))
+    n = (~np.isnan(y)).sum()
+    for c in (0, 1):
+        own = y == c
+        if own.any():
+            out[own] = n / (2 * own.sum())
+    return out
+
+
+def fit_distributed(rows: DataFrame, settings: Settings = Settings(), seed: str = "42", features: str = "x", label: str = "y") -> tuple[Params, list[float]]:
+    """One model on rows (features array, label or null) that no task could hold: (parameters, loss of each epoch before its step).
+
+    Each epoch is one scan: tasks sum gradients, the sums meet, and the driver takes the Adam
+    step. Dropout masks are not drawn (``settings.keep`` is not used): scans could not repeat them.
+    """
+    known = rows.where(F.col(label).isNotNull()).select(F.col(features).cast("array<double>").alias("x"), F.col(label).cast("double").alias("y"))
+    first = known.select(F.size("x").alias("w")).first()
+    if first is None:
+        return [], []
+    params = start(first["w"], settings, seed)
+    adam, trace = Adam(params, settings.lr), []
+    bare = replace(settings, reg="none", reduction="sum")
+    for _ in range(settings.epochs):
+
+        def run(batches: Iterator[pa.RecordBatch], params: Params = params) -> Iterator[pa.RecordBatch]:
+            total = np.zeros(sum(w.size for w in params) + 2)
+            for b in batches:
+                if b.num_rows:
+                    x = b.column(0).flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1)
+                    y = b.column(1).to_numpy(zero_copy_only=False)
+                    total[:-2] += np.concatenate([g.ravel() for g in gradient(params, x, y, bare)])
+                    total[-2:] += loss(params, x, y, bare), len(y)
+            yield pa.RecordBatch.from_arrays([pa.array([total])], names=["v"])
+
+        sums = known.mapInArrow(run, "v array<double>").select(F.posexplode("v").alias("k", "v")).groupBy("k").agg(F.sum("v").alias("v")).orderBy("k").toPandas()["v"].to_numpy()
+        scale = 1 if settings.reduction == "sum" else sums[-1]
+        grads, at = [], 0
+        for w in params:
+            g = sums[at : at + w.size].reshape(w.shape) / scale
+            grads.append(g + settings.alpha * w if settings.reg == "l2" else g + settings.alpha * np.sign(w) if settings.reg == "l1" else g)
+            at += w.size
+        trace.append(float(sums[-2] / scale + settings.alpha * _penalty(params, settings)))
+        params = adam.step(params, grads)
+    return params, trace
+
+
 def predict(params: Params, x: np.ndarray, settings: Settings = Settings()) -> tuple[np.ndarray, np.ndarray]:
     """Prediction (1 where the abnormal column is larger, ties 0) and its probability."""
     p = forward(params, x, settings)[1]

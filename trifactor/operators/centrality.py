@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..sources.shared import cut
 
-#: Edges in all below which a relation's whole graph goes to one task.
+#: Edges in all, and nodes, up to which a relation's whole graph goes to one task.
 LOCAL_EDGES = 1_000_000
 
 
@@ -26,7 +26,7 @@ def pagerank(
     """
     limit = iterations if iterations is not None else max_iter
     if engine == "auto":
-        engine = "local" if edges.count() <= LOCAL_EDGES else "join"
+        engine = "local" if edges.count() <= LOCAL_EDGES and nodes.count() <= LOCAL_EDGES else "join"
     if engine == "local":
         return _local(nodes, edges, d, tol, limit, iterations is not None, tol_mode, dangling)
     return _joined(nodes, edges, d, tol, limit, iterations is not None, tol_mode, dangling, cut_every)
@@ -61,7 +61,17 @@ def _local(nodes: DataFrame, edges: DataFrame, d: float, tol: float, limit: int,
     return rows.groupBy("relation").applyInPandas(run, "relation string, person_id long, rank double, passes int")
 
 
-def _joined(nodes: DataFrame, edges: DataFrame, d: float, tol: float, limit: int, fixed: bool, tol_mode: str, dangling: str, cut_every: int) -> DataFrame:
+def trace(nodes: DataFrame, edges: DataFrame, d: float = 0.85, tol: float = 1e-6, max_iter: int = 100, tol_mode: str = "absolute", dangling: str = "drop") -> DataFrame:
+    """relation, pass, change, total: the largest change and the total rank of each pass, by passes as joins.
+
+    One row a relation and pass reaches the driver.
+    """
+    rows: list[tuple] = []
+    _joined(nodes, edges, d, tol, max_iter, False, tol_mode, dangling, 1, rows)
+    return nodes.sparkSession.createDataFrame(sorted(rows), "relation string, pass int, change double, total double")
+
+
+def _joined(nodes: DataFrame, edges: DataFrame, d: float, tol: float, limit: int, fixed: bool, tol_mode: str, dangling: str, cut_every: int, seen: list[tuple] | None = None) -> DataFrame:
     """Passes as join and sum; one row a relation reaches the driver each pass, finished relations leave."""
     n = nodes.count()
     stop = tol * 490 / n if tol_mode == "per_node" else tol
@@ -85,7 +95,10 @@ def _joined(nodes: DataFrame, edges: DataFrame, d: float, tol: float, limit: int
             new = cut(new)
         ranks = new.drop("old")
         if not fixed:
-            change = {r["relation"]: r["c"] for r in new.groupBy("relation").agg(F.max(F.abs(F.col("rank") - F.col("old"))).alias("c")).collect()}
+            moved = new.groupBy("relation").agg(F.max(F.abs(F.col("rank") - F.col("old"))).alias("c"), F.sum("rank").alias("total")).collect()
+            change = {r["relation"]: r["c"] for r in moved}
+            if seen is not None:
+                seen += [(r["relation"], k, r["c"], r["total"]) for r in moved]
             over = [r for r in active if change[r] < stop]
             if over:
                 done.append(ranks.where(F.col("relation").isin(over)).withColumn("passes", F.lit(k)))

@@ -2,8 +2,9 @@
 
 Terms are edges, sender(a), receiver(a), absdiff(a) and match(m), which do not
 depend on other ties; for these the likelihood is that of a logistic regression
-over ordered pairs, so the estimate is exact. Mutual ties and transitive triads
-are counted, and simulated for goodness of fit.
+over ordered pairs, so the estimate is exact: on all pairs, on cells of equal
+attributes, or on a weighted sample. Mutual ties and transitive triads depend on
+other ties; their weights are estimated by simulating graphs (``simulated_fit``).
 """
 
 from __future__ import annotations
@@ -127,19 +128,77 @@ def sampled_frame(nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], cl
 
 
 def _with_changes(pairs: DataFrame, nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], classes: Sequence[str], relations: Sequence[str]) -> DataFrame:
-    bits = reduce(lambda x, y: x.bitwiseOR(y), [F.when(F.max(F.col("relation") == r), F.lit(1 << k)).otherwise(F.lit(0)) for k, r in enumerate(relations)])
-    ties = edges.groupBy("src", "dst").agg(bits.alias("mask"))
+    ties = edges.groupBy("src", "dst").agg(_mask(relations).alias("mask"))
     rows = cut(_ends(pairs.join(ties, ["src", "dst"], "left").withColumn("mask", F.coalesce("mask", F.lit(0))), nodes, [*numbers, *classes]))
     return rows.select("src", "dst", F.array(*_change(numbers, classes)).alias("change"), "mask", "weight")
 
 
-def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELATIONS, max_iter: int = 25, tol: float = 1e-8, ridge: float = 1e-8) -> pd.DataFrame:
+def cell_frame(nodes: DataFrame, edges: DataFrame, numbers: Sequence[str], classes: Sequence[str], bins: int = 4, relations: Sequence[str] = RELATIONS) -> DataFrame:
+    """As change_frame, on cells: numbers become the means of ``bins`` equal ranges of ranks, and pairs of cells carry the number of their pairs.
+
+    Exact for the binned attributes; its size follows from the cells, not from the people.
+    """
+    cuts = nodes.agg(*[F.percentile_approx(a, [k / bins for k in range(1, bins)], 10_000).alias(a) for a in numbers]).first() if numbers else None
+    binned = nodes.select("person_id", *numbers, *classes, *[sum(((F.col(a) > x).cast("int") for x in cuts[a]), F.lit(0)).alias(f"bin_{a}") for a in numbers])
+    keys = [*[f"bin_{a}" for a in numbers], *classes]
+    cells = binned.groupBy(*keys).agg(F.count("*").alias("people"), *[F.avg(a).alias(f"mean_{a}") for a in numbers]) if keys else binned.agg(F.count("*").alias("people"))
+    means = [binned.groupBy(f"bin_{a}").agg(F.avg(a).alias(a)) for a in numbers]
+    cells = cells.select(*keys, "people")
+    for m, a in zip(means, numbers, strict=True):
+        cells = cells.join(F.broadcast(m), f"bin_{a}")  # one row a bin
+    cells = cut(cells.withColumn("person_id", F.xxhash64(*keys) if keys else F.lit(0).cast("long")).select("person_id", "people", *keys, *numbers))
+    named = binned.select(F.col("person_id").alias("who"), (F.xxhash64(*keys) if keys else F.lit(0).cast("long")).alias("cell"))
+    wide = edges.groupBy("src", "dst").agg(_mask(relations).alias("mask"))
+    one, two = (named.select(F.col("who").alias(end), F.col("cell").alias(f"c_{end}")) for end in ("src", "dst"))
+    ties = cut(wide.join(one, "src").join(two, "dst").groupBy("c_src", "c_dst", "mask").agg(F.count("*").alias("weight")))
+    size = cells.select(F.col("person_id").alias("c_src"), F.col("people").alias("n_src")).crossJoin(cells.select(F.col("person_id").alias("c_dst"), F.col("people").alias("n_dst")))
+    size = size.withColumn("pairs", F.col("n_src") * (F.col("n_dst") - (F.col("c_src") == F.col("c_dst")).cast("long")))
+    tied = ties.groupBy("c_src", "c_dst").agg(F.sum("weight").alias("tied"))
+    free = size.join(tied, ["c_src", "c_dst"], "left").select("c_src", "c_dst", F.lit(0).alias("mask"), (F.col("pairs") - F.coalesce("tied", F.lit(0))).alias("weight"))
+    rows = ties.select("c_src", "c_dst", "mask", "weight").union(free.where("weight > 0"))
+    rows = rows.select(F.col("c_src").alias("src"), F.col("c_dst").alias("dst"), "mask", F.col("weight").cast("double").alias("weight"))
+    held = cut(_ends(rows, cells, [*numbers, *classes]))
+    return held.select("src", "dst", F.array(*_change(numbers, classes)).alias("change"), "mask", "weight")
+
+
+def dependent_change(pairs: DataFrame, edges: DataFrame) -> DataFrame:
+    """relation, src, dst, mutual, ttriad of the given ordered ``pairs`` (relation, src, dst): what a tie there adds, the rest as observed.
+
+    ttriad counts the people k that make the tie the closing, the first or the second
+    leg of a transitive triple. Only paths along the given pairs are followed.
+    """
+    e = edges.select("relation", F.col("src").alias("x"), F.col("dst").alias("y"))
+    back = e.select("relation", F.col("x").alias("dst"), F.col("y").alias("src"), F.lit(1).alias("mutual"))
+
+    def legs(first: tuple[str, str], second: tuple[str, str]) -> DataFrame:
+        """Pairs with a k tied to src by the first and to dst by the second rule (columns of edges that hold the person and k)."""
+        one = e.select("relation", F.col(first[0]).alias("src"), F.col(first[1]).alias("k"))
+        two = e.select("relation", F.col(second[0]).alias("dst"), F.col(second[1]).alias("k"))
+        return pairs.join(one, ["relation", "src"]).join(two, ["relation", "dst", "k"]).where("k <> src AND k <> dst").select("relation", "src", "dst")
+
+    found = legs(("x", "y"), ("y", "x")).union(legs(("x", "y"), ("x", "y"))).union(legs(("y", "x"), ("y", "x")))
+    triads = found.groupBy("relation", "src", "dst").agg(F.count("*").alias("ttriad"))
+    rows = pairs.join(back, ["relation", "src", "dst"], "left").join(triads, ["relation", "src", "dst"], "left")
+    return rows.select("relation", "src", "dst", F.coalesce("mutual", F.lit(0)).cast("long").alias("mutual"), F.coalesce("ttriad", F.lit(0)).cast("long").alias("ttriad"))
+
+
+def log_weight(stats: DataFrame, coefficients: DataFrame) -> DataFrame:
+    """relation, log_weight: the weighted sum of (relation, term, value) by (relation, term, estimate), the log of a graph's probability but for its norm."""
+    rows = stats.join(coefficients.select("relation", "term", "estimate"), ["relation", "term"])
+    return rows.groupBy("relation").agg(F.sum(F.col("value") * F.col("estimate")).alias("log_weight"))
+
+
+def _mask(relations: Sequence[str]):
+    return reduce(lambda x, y: x.bitwiseOR(y), [F.when(F.max(F.col("relation") == r), F.lit(1 << k)).otherwise(F.lit(0)) for k, r in enumerate(relations)])
+
+
+def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELATIONS, max_iter: int = 25, tol: float = 1e-8, ridge: float = 1e-8, counts: bool = False) -> pd.DataFrame:
     """relation, term, estimate, se, z, p, stars, twice_se, converged, passes.
 
     Each Newton pass is one scan of the pairs: tasks sum gradients and information
     of all relations, sums of fixed size meet, and a small solve follows. A step
     that lowers the likelihood is halved; terms without information are dropped.
-    Weighted pairs give sandwich errors.
+    Weighted pairs give sandwich errors, unless the weights are ``counts`` of pairs.
     """
     r, p = len(relations), len(terms)
     frame = frame.select("change", "mask", "weight")
@@ -160,7 +219,7 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
                 q = 1 / (1 + np.exp(-eta))
                 for k in open_:
                     tie = (mask >> k & 1).astype(float)
-                    w = np.where(tie > 0, 1.0, weight)
+                    w = weight
                     res = w * (tie - q[:, k])
                     total[k, :p] += x.T @ res
                     total[k, info_at] += ((x * (res * res if meat else w * q[:, k] * (1 - q[:, k]))[:, None]).T @ x).ravel()
@@ -196,11 +255,11 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
         done |= np.abs(step).max(1) < tol
         if done.all():
             break
-    squares, rows = sums(theta, range(r), meat=True), []
+    squares, rows = now if counts else sums(theta, range(r), meat=True), []
     for k, name in enumerate(relations):
         info, meat = now[k, info_at].reshape(p, p), squares[k, info_at].reshape(p, p)
         inverse = np.linalg.pinv(info)
-        cov = inverse @ meat @ inverse if not np.allclose(info, meat, rtol=0.5) else inverse
+        cov = inverse @ meat @ inverse if not counts and not np.allclose(info, meat, rtol=0.5) else inverse
         back = np.diag(1 / scale)
         back[0, 1:] = -(mean / scale)[1:]
         est, var = back @ theta[k], np.diag(back @ cov @ back.T)
@@ -227,14 +286,136 @@ def report(summary: DataFrame, relations: Sequence[str] = RELATIONS, scale: floa
     return rows.groupBy("term").pivot("relation", list(relations)).agg(F.first(cell))
 
 
-def goodness_of_fit(nodes: DataFrame, edges: DataFrame, draws: int = 50, seed: int = 42, max_nodes: int = 5000) -> DataFrame:
+#: Terms that simulations know, in this order.
+SIMULATED = ("edges", "mutual", "ttriad")
+
+
+class _Graph:
+    """A directed graph with the changes of SIMULATED terms under one toggle."""
+
+    def __init__(self, n: int, src: np.ndarray, dst: np.ndarray) -> None:
+        self.n = n
+        self.out: list[set[int]] = [set() for _ in range(n)]
+        self.into: list[set[int]] = [set() for _ in range(n)]
+        self.ties: list[tuple[int, int]] = []
+        self.place: dict[tuple[int, int], int] = {}
+        for i, j in zip(src.tolist(), dst.tolist(), strict=True):
+            if (i, j) not in self.place:
+                self._put(i, j)
+
+    def _put(self, i: int, j: int) -> None:
+        self.place[i, j] = len(self.ties)
+        self.ties.append((i, j))
+        self.out[i].add(j)
+        self.into[j].add(i)
+
+    def _take(self, i: int, j: int) -> None:
+        at, last = self.place.pop((i, j)), self.ties.pop()
+        if last != (i, j):
+            self.ties[at] = last
+            self.place[last] = at
+        self.out[i].discard(j)
+        self.into[j].discard(i)
+
+    def change(self, i: int, j: int) -> tuple[int, int, int]:
+        a, b, c, d = self.out[i], self.into[j], self.out[j], self.into[i]
+        skip = (i, j)
+        triads = sum(1 for k in a & b if k not in skip) + sum(1 for k in a & c if k not in skip) + sum(1 for k in d & b if k not in skip)
+        return 1, int(i in c), triads
+
+    def walk(self, weights: np.ndarray, steps: int, draw: np.random.Generator, value: np.ndarray) -> np.ndarray:
+        """Metropolis steps: half propose an existing tie, half any pair, with the ratio of these proposals; ``value`` follows the statistics."""
+        w0, w1, w2 = weights.tolist()
+        pairs = self.n * (self.n - 1)
+        coin, tie, one, two, take = draw.random(steps), draw.random(steps), draw.integers(0, self.n, steps).tolist(), draw.integers(0, self.n - 1, steps).tolist(), np.log(draw.random(steps)).tolist()
+        pick, tie = (coin < 0.5).tolist(), tie.tolist()
+        v0, v1, v2 = value.tolist()
+        for t in range(steps):
+            e = len(self.ties)
+            if pick[t] and e:
+                i, j = self.ties[int(tie[t] * e)]
+            else:
+                i, j = one[t], two[t]
+                j += j >= i
+            c0, c1, c2 = self.change(i, j)
+            gain = w0 * c0 + w1 * c1 + w2 * c2
+            if (i, j) in self.place:  # chances to propose this tie, and to propose it back once it is gone
+                there, back = (0.5 / e + 0.5 / pairs), (0.5 / pairs if e > 1 else 1 / pairs)
+                if take[t] < -gain + np.log(back / there):
+                    self._take(i, j)
+                    v0, v1, v2 = v0 - c0, v1 - c1, v2 - c2
+            else:
+                there, back = (0.5 / pairs if e else 1 / pairs), (0.5 / (e + 1) + 0.5 / pairs)
+                if take[t] < gain + np.log(back / there):
+                    self._put(i, j)
+                    v0, v1, v2 = v0 + c0, v1 + c1, v2 + c2
+        return np.array([v0, v1, v2], float)
+
+
+def _observed(graph: _Graph) -> np.ndarray:
+    mutual = sum(1 for i, j in graph.ties if i < j and i in graph.out[j])
+    return np.array([len(graph.ties), mutual, sum(len(graph.out[i] & graph.into[j]) for i, j in graph.ties)], float)
+
+
+def simulated_fit(nodes: DataFrame, edges: DataFrame, terms: Sequence[str] = SIMULATED, draws: int = 60, rounds: int = 12, seed: int = 42, max_ties: int = 200_000) -> DataFrame:
+    """relation, term, estimate, se, observed, mean, sd, converged, degenerate: weights by simulation.
+
+    Each round walks from the observed graph under the current weights and moves them by
+    (observed - mean) over the simulated covariance, in steps of at most one half; it ends when
+    all means lie within 0.1 standard deviations. ``mean`` and ``sd`` are of the last round:
+    they are the fit of the estimated model itself. A relation is one task, so relations of
+    more than ``max_ties`` ties come back with null estimates.
+    """
+    n = nodes.count()
+    place = numbered(nodes.select("person_id"), "person_id")
+    rows = edges.select("relation", "src", "dst").join(place.select(F.col("person_id").alias("src"), F.col("place").alias("i")), "src").join(place.select(F.col("person_id").alias("dst"), F.col("place").alias("j")), "dst")
+    counted = edges.groupBy("relation").agg(F.count("*").alias("ties"))
+    small = counted.where(F.col("ties") <= max_ties).select("relation")
+    use = [SIMULATED.index(t) for t in terms]
+
+    def run(key: tuple, table: pd.DataFrame) -> pd.DataFrame:
+        import zlib
+
+        draw = np.random.default_rng([seed, zlib.crc32(key[0].encode())])
+        src, dst = table["i"].to_numpy(), table["j"].to_numpy()
+        start = _observed(_Graph(n, src, dst))
+        density = start[0] / (n * (n - 1))
+        weights = np.zeros(3)
+        weights[0] = np.log(density / (1 - density)) if 0 < density < 1 else 0.0
+        seen, done, odd = np.zeros((draws, 3)), False, False
+        for _ in range(rounds):
+            graph, value = _Graph(n, src, dst), start.copy()
+            size = int(start[0])
+            value = graph.walk(weights, 20 * size, draw, value)
+            for k in range(draws):
+                value = graph.walk(weights, size, draw, value)
+                seen[k] = value
+            mean, sd = seen.mean(0), seen.std(0, ddof=1)
+            odd = not 0.2 <= mean[0] / max(start[0], 1) <= 5
+            gap = (start - mean)[use]
+            done = bool((np.abs(gap) < 0.1 * np.maximum(sd[use], 1e-9)).all())
+            cov = np.atleast_2d(np.cov(seen[:, use].T)) + 1e-6 * np.eye(len(use))
+            if done:
+                break
+            step = np.linalg.lstsq(cov, gap, rcond=None)[0]
+            weights[use] += step * min(1.0, 0.5 / max(np.abs(step).max(), 1e-12))
+        se = np.sqrt(np.maximum(np.diag(np.linalg.pinv(cov)), 0))
+        at = {k: p for p, k in enumerate(use)}
+        return pd.DataFrame([(key[0], SIMULATED[k], weights[k] if k in at else 0.0, se[at[k]] if k in at else None, start[k], mean[k], sd[k], done, odd) for k in range(3)], columns=names)
+
+    names = ["relation", "term", "estimate", "se", "observed", "mean", "sd", "converged", "degenerate"]
+    schema = "relation string, term string, estimate double, se double, observed double, mean double, sd double, converged boolean, degenerate boolean"
+    fitted = rows.join(F.broadcast(small), "relation").select("relation", "i", "j").groupBy("relation").applyInPandas(run, schema)
+    large = counted.where(F.col("ties") > max_ties).select("relation", F.explode(F.array(*map(F.lit, SIMULATED))).alias("term"), *[F.lit(None).cast(k).alias(x) for x, k in (("estimate", "double"), ("se", "double"), ("observed", "double"), ("mean", "double"), ("sd", "double"))], F.lit(False).alias("converged"), F.lit(False).alias("degenerate"))
+    return fitted.union(large)
+
+
+def goodness_of_fit(nodes: DataFrame, edges: DataFrame, draws: int = 50, seed: int = 42) -> DataFrame:
     """relation, term, observed, mean, sd, z: reciprocity and triads against random graphs of equal size and number of ties.
 
-    Each (relation, draw) is a task of its own; graphs have at most ``max_nodes`` nodes.
+    Each (relation, draw) is a task of its own, whose memory follows the ties of that relation.
     """
     n = nodes.count()
-    if n > max_nodes:
-        raise ValueError(f"{n} nodes: simulation is for up to {max_nodes}")
     ties = edges.groupBy("relation").agg(F.count("*").alias("ties"))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -244,7 +425,10 @@ def goodness_of_fit(nodes: DataFrame, edges: DataFrame, draws: int = 50, seed: i
                 import zlib
 
                 r = np.random.default_rng([seed, zlib.crc32(name.encode()), int(draw)])
-                flat = r.choice(n * (n - 1), int(m), replace=False)
+                flat = np.zeros(0, np.int64)
+                while len(flat) < m:  # distinct pairs, without a table of all of them
+                    flat = np.unique(np.r_[flat, r.integers(0, n * (n - 1), int(1.1 * (m - len(flat))) + 8)])
+                flat = r.permutation(flat)[: int(m)]
                 src, dst = flat // (n - 1), flat % (n - 1)
                 dst = dst + (dst >= src)
                 code = np.sort(src * n + dst)

@@ -28,10 +28,10 @@ def scaled_sample(matrix: DataFrame, outcomes: DataFrame, problems: Sequence[str
 
 
 def smote_rows(x: np.ndarray, target: int, seed: str) -> np.ndarray:
-    """Points between each row (in turn) and its nearest other row, ``target`` of them."""
+    """Points between each row (in turn) and its nearest other row, ``target`` of them: what sampling.smote gives for rows in order of id."""
     if len(x) < 2:
         return np.repeat(x, target, axis=0)[:target]
-    d = ((x[:, None] - x[None]) ** 2).sum(2)
+    d = np.round(((x[:, None] - x[None]) ** 2).sum(2), 9)
     np.fill_diagonal(d, np.inf)
     near, turn = d.argmin(1), np.arange(target) % len(x)
     import hashlib
@@ -43,7 +43,7 @@ def smote_rows(x: np.ndarray, target: int, seed: str) -> np.ndarray:
 def grid(sample: DataFrame, cols: Sequence[str], combos: Sequence[str], methods: Sequence[str] = ("network",), balance: str = "smote", target: int = 200, seed: int = 42) -> DataFrame:
     """Predictions of test rows for every (problem, method, combo, run): all fits in one job, one group a fit.
 
-    ``balance``: smote, duplicate or none. A group holds one split's rows, whose number the quotas bound.
+    ``balance``: smote, duplicate, weight (classes weigh the same, networks only) or none. A group holds one split's rows, whose number the quotas bound.
     """
     place = {c: k for k, c in enumerate(cols)}
     use = {c: [place[x] for x in features.columns(c)] for c in combos}
@@ -62,7 +62,8 @@ def grid(sample: DataFrame, cols: Sequence[str], combos: Sequence[str], methods:
         elif balance == "duplicate" and len(pos):
             a, b = np.vstack([a, pos[np.arange(target) % len(pos)]]), np.r_[b, np.ones(target)]
         if method in settings:
-            pred, p = mlp.predict(mlp.fit(a, b, settings[method], name), x[~train], settings[method])
+            weights = mlp.class_weights(b) if balance == "weight" else None
+            pred, p = mlp.predict(mlp.fit(a, b, settings[method], name, weights=weights), x[~train], settings[method])
         else:
             pred = baselines.METHODS[method](a, b, x[~train])
             p = pred.astype(float)
@@ -116,6 +117,18 @@ def gains(means: DataFrame, method: str = "network") -> DataFrame:
     return rows.withColumn("least_of_largest", F.col("largest_gain") == F.min("largest_gain").over(Window.partitionBy()))
 
 
+def auc(pred: DataFrame, by: Sequence[str] = ("problem", "method", "combo")) -> DataFrame:
+    """by, auc: the chance that an abnormal test row of a run has a higher probability than an ordinary one (ties count half), mean over runs.
+
+    Runs hold a quota of test rows, so their ranks are bounded windows.
+    """
+    w = Window.partitionBy(*by, "run")
+    place = F.rank().over(w.orderBy("probability")) + (F.count("*").over(Window.partitionBy(*by, "run", "probability")) - 1) / 2
+    rows = pred.withColumn("place", place).groupBy(*by, "run").agg(F.sum("y").alias("one"), F.sum(1 - F.col("y")).alias("zero"), F.sum(F.col("place") * F.col("y")).alias("s"))
+    area = (F.col("s") - F.col("one") * (F.col("one") + 1) / 2) / (F.col("one") * F.col("zero"))
+    return rows.where("one > 0 AND zero > 0").withColumn("area", area).groupBy(*by).agg(F.avg("area").alias("auc"))
+
+
 def confusion(pred: DataFrame, by: Sequence[str] = ("problem", "method", "combo")) -> DataFrame:
     """True and false positives and negatives, recall of each class, precision, F1."""
     hit = lambda y, p: F.sum(((F.col("y") == y) & (F.col("prediction") == p)).cast("long"))

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.shared import cut
+
 RELATIONS = ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW", "F", "O", "P", "A", "N", "R")
 
 
@@ -39,23 +43,47 @@ def outsiders(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return rows.groupBy("relation").agg(F.count("*").alias("named"), F.count(F.when(F.col("inside").isNull(), 1)).alias("outside"))
 
 
-def nearest(vectors: DataFrame, slices: int = 11, width: int = 5, k_lo: int = 5, k_hi: int = 8, max_nodes: int = 5000) -> DataFrame:
-    """relation v1.. : each vector names those nearest in a slice of its elements. All pairs; refused above ``max_nodes``."""
-    n = vectors.count()
-    if n > max_nodes:
-        raise ValueError(f"{n} vectors: all pairs are taken only up to {max_nodes}; use locality-sensitive hashing")
-    one = vectors.select(F.col("vec_id").alias("src"), F.transform("embedding", lambda x: x.cast("double")).alias("x"))
-    two = vectors.select(F.col("vec_id").alias("dst"), F.transform("embedding", lambda x: x.cast("double")).alias("y"))
-    pairs = one.crossJoin(F.broadcast(two)).where("src <> dst")
-    rows = None
-    for k in range(slices):
-        at = 1 + k * width
-        gap = F.aggregate(F.zip_with(F.slice("x", at, width), F.slice("y", at, width), lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, d: s + d)
-        own = pairs.select(F.lit(f"v{k + 1}").alias("relation"), "src", "dst", F.round(gap, 9).alias("gap"))
-        rows = own if rows is None else rows.union(own)
-    place = F.row_number().over(Window.partitionBy("relation", "src").orderBy("gap", "dst"))
-    ranked = rows.withColumn("position", place).where(F.col("position") <= k_hi)
-    return ranked.where(F.col("position") <= k_lo + F.col("src") % (k_hi - k_lo + 1)).select("relation", "src", "dst", "position")
+def nearest(vectors: DataFrame, slices: int = 11, width: int = 5, k_lo: int = 5, k_hi: int = 8, block: int = 2000) -> DataFrame:
+    """relation v1.. : each vector names those nearest in a slice of its elements (squared gaps to 9 digits, ties to the smaller id).
+
+    Exact, in blocks of about ``block`` vectors that all meet: every pair is computed once for
+    all slices, each pair of blocks gives its ``k_hi`` nearest, and lists are merged. Vectors
+    that are null, shorter than the slices or hold nulls take no part.
+    """
+    whole = vectors.select(F.col("vec_id").cast("long").alias("id"), F.slice("embedding", 1, slices * width).cast("array<double>").alias("v"))
+    whole = cut(whole.where((F.size("v") == slices * width) & ~F.exists("v", lambda x: x.isNull())))
+    blocks = 1 + whole.count() // block
+    own = whole.withColumn("own", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+
+    def met(left: pa.Table, right: pa.Table) -> pa.Table:
+        src, dst = (t.column("id").to_numpy() for t in (left, right))
+        x, y = (t.column("v").combine_chunks().flatten().to_numpy().reshape(len(t), slices, width) for t in (left, right))
+        order = np.argsort(dst, kind="stable")
+        dst, y = dst[order], y[order]
+        found = []
+        for k, i in enumerate(src.tolist() if len(dst) else []):
+            gap = np.zeros((len(dst), slices))
+            for e in range(width):
+                gap += (x[k, :, e] - y[:, :, e]) ** 2
+            gap = np.round(gap, 9)
+            gap[dst == i] = np.inf
+            most = min(k_hi, len(dst))
+            edge = np.partition(gap, most - 1, axis=0)[most - 1]
+            for s in range(slices):
+                at = np.flatnonzero(gap[:, s] <= edge[s])
+                at = at[np.argsort(gap[at, s], kind="stable")][:most]
+                at = at[np.isfinite(gap[at, s])]
+                found.append((np.full(len(at), s), np.full(len(at), i), dst[at], gap[at, s]))
+        columns = [np.concatenate(c) for c in zip(*found, strict=True)] if found else [np.zeros(0, np.int64)] * 3 + [np.zeros(0)]
+        return pa.table(dict(zip(("slice", "src", "dst", "gap"), map(pa.array, columns), strict=True)))
+
+    one = own.withColumn("other", other).groupBy("own", "other")
+    two = own.withColumnRenamed("own", "other").withColumn("own", other).groupBy("own", "other")
+    rows = one.cogroup(two).applyInArrow(met, "slice long, src long, dst long, gap double")
+    place = F.row_number().over(Window.partitionBy("slice", "src").orderBy("gap", "dst"))
+    ranked = rows.withColumn("position", place).where(F.col("position") <= k_lo + F.col("src") % (k_hi - k_lo + 1))
+    return ranked.select(F.concat(F.lit("v"), (F.col("slice") + 1).cast("string")).alias("relation"), "src", "dst", "position")
 
 
 def degree(nodes: DataFrame, edges: DataFrame, side: str = "in", relations: tuple[str, ...] = RELATIONS) -> DataFrame:

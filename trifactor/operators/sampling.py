@@ -15,9 +15,9 @@ def split(outcomes: DataFrame, problems: Sequence[str], runs: int, n_neg: int =
 
     Per problem and run the abnormal are halved by a keyed order (train gets the
     odd one); ``quota`` = min(n_neg, ordinaries - test size) ordinaries train, as
-    many as abnormal ones test. Only ordinaries that a keyed uniform lets through
-    are ranked where there are many; the rate is three times the need, and where
-    it falls short by chance all are ranked.
+    many as abnormal ones test. Where ordinaries are many, only those first in the
+    keyed order (about three times the need, cut by value) are ranked, or all where
+    chance lets too few through; the sample is the same.
     """
     long = outcomes.select("person_id", *[F.col(p).cast("double").alias(p) for p in problems]).unpivot(["person_id"], list(problems), "problem", "y").where("y IS NOT NULL")
     long = long.withColumn("y", F.col("y").cast("int"))
@@ -25,13 +25,14 @@ def split(outcomes: DataFrame, problems: Sequence[str], runs: int, n_neg: int =
     sizes = sizes.withColumn("n_train", F.ceil(F.col("pos") / 2)).withColumn("n_test", F.floor(F.col("pos") / 2)).withColumn("quota", F.least(F.lit(n_neg), F.col("neg") - F.col("n_test")))
     rows = long.join(F.broadcast(sizes), "problem").withColumn("run", F.explode(F.sequence(F.lit(0), F.lit(runs - 1))))
     need = F.col("quota") + F.col("n_test")
+    key = digest(seed, F.col("run"), F.col("problem"), F.col("person_id"))
     if prefilter:
-        u = uniform(seed, "gate", F.col("run"), F.col("problem"), F.col("person_id"))
+        # the digest's first eight digits are a uniform in the rank's own order
+        u = F.conv(F.substring(key, 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
         gate = rows.withColumn("through", (F.col("y") == 1) | (F.col("neg") <= 20 * need) | (u < 3 * need / F.col("neg")))
         enough = gate.where("y = 0 AND through").groupBy("problem", "run").agg(F.count("*").alias("passed"))
         gate = gate.join(F.broadcast(enough), ["problem", "run"], "left")
         rows = gate.where(F.col("through") | (F.coalesce("passed", F.lit(0)) < need)).drop("through", "passed")
-    key = digest(seed, F.col("run"), F.col("problem"), F.col("person_id"))
     rows = rows.withColumn("place", F.row_number().over(Window.partitionBy("problem", "run", "y").orderBy(key, "person_id")))
     part = (
         F.when((F.col("y") == 1) & (F.col("place") <= F.col("n_train")), "train")
@@ -63,6 +64,24 @@ def partners(train: DataFrame, features: str = "x", k: int = 1) -> DataFrame:
     return near.union(alone.select("problem", "run", "base_id", F.col("base_id").alias("partner_id"), F.lit(1)))
 
 
+def partners_hashed(train: DataFrame, features: str = "x", width: float = 2.0, tables: int = 5, seed: int = 42) -> DataFrame:
+    """As partners with k = 1, for rare classes that are large themselves: random projections choose whom to compare.
+
+    Those whose buckets hold nobody else get themselves as partner.
+    """
+    from pyspark.ml.feature import BucketedRandomProjectionLSH
+    from pyspark.ml.functions import array_to_vector
+
+    pos = train.where("split = 'train' AND y = 1").select("problem", "run", "person_id", array_to_vector(F.col(features).cast("array<double>")).alias("v"))
+    if pos.isEmpty():
+        return pos.select("problem", "run", F.col("person_id").alias("base_id"), F.col("person_id").alias("partner_id"), F.lit(1).alias("place"))
+    model = BucketedRandomProjectionLSH(inputCol="v", outputCol="h", bucketLength=width, numHashTables=tables, seed=seed).fit(pos)
+    met = model.approxSimilarityJoin(pos, pos, float("inf"), "gap").where("datasetA.problem = datasetB.problem AND datasetA.run = datasetB.run AND datasetA.person_id <> datasetB.person_id")
+    own = met.groupBy(F.col("datasetA.problem").alias("problem"), F.col("datasetA.run").alias("run"), F.col("datasetA.person_id").alias("base_id")).agg(F.min(F.struct(F.round("gap", 9).alias("gap"), F.col("datasetB.person_id").alias("partner_id"))).alias("near"))
+    base = pos.select("problem", "run", F.col("person_id").alias("base_id"))
+    return base.join(own, ["problem", "run", "base_id"], "left").select("problem", "run", "base_id", F.coalesce("near.partner_id", "base_id").alias("partner_id"), F.lit(1).alias("place"))
+
+
 def smote(train: DataFrame, features: str = "x", target: int = 200, k: int = 1, smote_target: str = "dummies", seed: int = 42) -> DataFrame:
     """problem, run, dummy_no, base_id, partner_id, u, x: points between an abnormal one and its partner, ``target`` of them.
 

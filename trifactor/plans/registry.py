@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import relational, study
+from . import relational, study, workloads
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,8 +14,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return study.QUERIES | relational.QUERIES
+    return study.QUERIES | workloads.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return study.SQL | relational.SQL
+    return study.SQL | workloads.SQL | relational.SQL

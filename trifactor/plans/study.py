@@ -16,7 +16,8 @@ from .texts import keyed, uniform, with_parts
 QUERIES, SQL = {}, {}
 TRAITS, BEHAVIOUR, RANKS = features.P, features.B, features.S
 NUMBERS, CLASSES = (*TRAITS, *BEHAVIOUR), ("m1", "m2", "m3", "m4", "m5")
-RUNS = 3
+#: Runs of the splits that SQL repeats, and of the accuracy workloads.
+RUNS, ACCURACY_RUNS = 3, 50
 
 
 def query(sql: str | None = None, extra: dict[str, str] | None = None):
@@ -380,7 +381,7 @@ def ergm_report(spark, d):
 
 @query(None)
 def ergm_gof(spark, d):
-    return ergm.goodness_of_fit(c.people(spark, d), cut(c.edges(spark, d)), 20, max_nodes=20_000)
+    return ergm.goodness_of_fit(c.people(spark, d), cut(c.edges(spark, d)), 20)
 
 
 # ranks
@@ -472,14 +473,14 @@ def mlp_score_fixed(spark, d):
     return rows.select("person_id", F.round(1 / (1 + F.exp(F.col("z0") - F.col("z1"))), 8).alias("probability"), (F.col("z1") > F.col("z0")).cast("int").alias("prediction"))
 
 
-def _sample(spark, d, outcomes=CLASSES, cols=(*TRAITS, *BEHAVIOUR, *RANKS), nodes=None):
+def _sample(spark, d, outcomes=CLASSES, cols=(*TRAITS, *BEHAVIOUR, *RANKS), nodes=None, runs=ACCURACY_RUNS):
     x = cut(c.factor_matrix(spark, d, nodes))
-    return cut(evaluate.scaled_sample(x, c.planted_outcomes(spark, d, x), outcomes, RUNS, cols)), list(cols)
+    return cut(evaluate.scaled_sample(x, c.planted_outcomes(spark, d, x), outcomes, runs, cols)), list(cols)
 
 
 @query(None)
 def mlp_train_predict(spark, d):
-    sample, cols = _sample(spark, d, ("m2",))
+    sample, cols = _sample(spark, d, ("m2",), runs=RUNS)
     return evaluate.grid(sample, cols, ["PBS"])
 
 
@@ -524,7 +525,7 @@ def ablation_accuracy(spark, d):
 def balance_accuracy(spark, d):
     sample, cols = _sample(spark, d)
     rows = None
-    for how in ("smote", "duplicate", "none"):
+    for how in ("smote", "duplicate", "weight", "none"):
         own = evaluate.mean_over_runs(evaluate.accuracy(evaluate.grid(sample, cols, ["PBS"], balance=how))).withColumn("balance", F.lit(how))
         rows = own if rows is None else rows.union(own)
     return rows
@@ -532,7 +533,7 @@ def balance_accuracy(spark, d):
 
 @query(None)
 def null_control_accuracy(spark, d):
-    sample, cols = _sample(spark, d, ("m_obs1", "m_obs2"))
+    sample, cols = _sample(spark, d, ("m_obs1", "m_obs2", "m_obs3", "m_obs4", "m_obs5"))
     return evaluate.mean_over_runs(evaluate.accuracy(evaluate.grid(sample, cols, ["PBS"])))
 
 
