@@ -35,13 +35,13 @@ def pagerank(
 def _local(nodes: DataFrame, edges: DataFrame, d: float, tol: float, limit: int, fixed: bool, tol_mode: str, dangling: str) -> DataFrame:
     """Each relation in one task; the nodes reach it as rows of a group of their own."""
     relations = edges.select("relation").distinct()
-    members = nodes.select("person_id").crossJoin(F.broadcast(relations)).select("relation", F.col("person_id").alias("src"), F.lit(None).cast("long").alias("dst"))
+    members = nodes.select("person_id").crossJoin(F.broadcast(relations)).select("relation", F.col("person_id").alias("src"), F.col("person_id").alias("dst"), F.lit(True).alias("node"))
 
     def run(key: tuple, table: pd.DataFrame) -> pd.DataFrame:
-        is_node = table["dst"].isna().to_numpy()
+        is_node = table["node"].to_numpy()
         ids = np.sort(table["src"].to_numpy()[is_node])
         src = np.searchsorted(ids, table["src"].to_numpy()[~is_node])
-        dst = np.searchsorted(ids, table["dst"].to_numpy()[~is_node].astype(np.int64))
+        dst = np.searchsorted(ids, table["dst"].to_numpy()[~is_node])
         n = len(ids)
         out = np.bincount(src, minlength=n)
         rank, passes = np.full(n, 1 / n), 0
@@ -57,7 +57,7 @@ def _local(nodes: DataFrame, edges: DataFrame, d: float, tol: float, limit: int,
                 break
         return pd.DataFrame({"relation": key[0], "person_id": ids, "rank": rank, "passes": passes})
 
-    rows = edges.select("relation", "src", "dst").union(members)
+    rows = edges.select("relation", "src", "dst", F.lit(False).alias("node")).union(members)
     return rows.groupBy("relation").applyInPandas(run, "relation string, person_id long, rank double, passes int")
 
 

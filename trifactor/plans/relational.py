@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from .. import sql
 from ..functions.keyed import uniform
+from ..operators import scales
 from ..operators import relational as rel
 from ..sources.shared import shared_dir
-from ..sources.tables import read_csv, read_json, read_table, read_text, write_table
+from ..sources.tables import read_csv, read_json, read_table, read_text, write_buckets, write_table
 from ..streaming import events as stream
 from . import cohorts as c
 from .texts import uniform as uniform_sql
@@ -302,29 +305,102 @@ def op_stratified(spark, d):
 # streams, run to their end and held against the batch form
 
 
-def _stream(spark, d, make, name, mode):
-    return stream.run_once(make(stream.events(spark, f"{d}/events.parque[t]")), name, mode, shared_dir(spark))
+def _stream(spark, d, make, mode):
+    return stream.run_once(make(stream.events(spark, f"{d}/events.parque[t]")), shared_dir(spark), mode, shared_dir(spark))
 
 
 @query("SELECT date_trunc('day', ts) AS window_start, user_id AS person_id, category, round(sum(value), 6) AS minutes FROM (SELECT *, CASE event_type WHEN 'click' THEN 'game' WHEN 'purchase' THEN 'social' WHEN 'view' THEN 'video' ELSE 'other' END AS category FROM events) GROUP BY 1, 2, 3")
 def stream_minutes_tumbling(spark, d):
-    df = _stream(spark, d, stream.minutes_tumbling, "tumbling_", "complete")
+    df = _stream(spark, d, stream.minutes_tumbling, "complete")
     return df.select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), "person_id", "category", F.round("minutes", 6).alias("minutes"))
 
 
 @query("SELECT user_id AS person_id, min(ts) AS session_start, max(ts) + INTERVAL 30 MINUTE AS session_end, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s")
 def stream_sessions(spark, d):
-    df = _stream(spark, d, stream.sessions, "sessions_", "complete")
+    df = _stream(spark, d, stream.sessions, "complete")
     return df.select("person_id", F.col("session_start").cast("timestamp_ntz").alias("session_start"), F.col("session_end").cast("timestamp_ntz").alias("session_end"), "n")
 
 
 @query("SELECT user_id AS person_id, round(sum(value), 5) AS minutes, count(*) AS n FROM events GROUP BY 1")
 def stream_running_totals(spark, d):
-    df = _stream(spark, d, stream.running_totals, "totals_", "update")
+    df = _stream(spark, d, stream.running_totals, "update")
     last = df.groupBy("person_id").agg(F.max(F.struct("n", "minutes")).alias("x"))
     return last.select("person_id", F.round("x.minutes", 5).alias("minutes"), "x.n")
 
 
 @query("SELECT count(*) AS n FROM events")
 def stream_deduplicated(spark, d):
-    return _stream(spark, d, stream.deduplicated, "dedup_", "append").agg(F.count("*").alias("n"))
+    return _stream(spark, d, stream.deduplicated, "append").agg(F.count("*").alias("n"))
+
+
+@query("SELECT window_start, person_id, round(sum(value), 6) AS minutes FROM (SELECT date_trunc('day', ts) - k * INTERVAL 1 DAY AS window_start, user_id AS person_id, value FROM events, range(7) t(k)) GROUP BY 1, 2")
+def stream_minutes_sliding(spark, d):
+    df = _stream(spark, d, stream.minutes_sliding, "complete")
+    return df.select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), "person_id", F.round("minutes", 6).alias("minutes"))
+
+
+@query("SELECT event_id, user_id AS person_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey")
+def stream_enriched(spark, d):
+    people = read_table(spark, d, "customer", ["c_custkey", "c_mktsegment"]).withColumnRenamed("c_custkey", "person_id")
+    return _stream(spark, d, lambda s: stream.enriched(s, people), "append").select("event_id", "person_id", "c_mktsegment")
+
+
+@query("SELECT a.user_id AS person_id, a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+def stream_followed(spark, d):
+    return _stream(spark, d, lambda s: stream.followed(s, "view", "purchase"), "append")
+
+
+_RULE = {"bias": -1.0, "minutes": 0.01, "game": 0.5, "social": 0.2, "video": -0.3}
+
+
+@query("SELECT event_id, user_id AS person_id, round(1 / (1 + exp(-(-1.0 + 0.01 * value + CASE event_type WHEN 'click' THEN 0.5 WHEN 'purchase' THEN 0.2 WHEN 'view' THEN -0.3 ELSE 0 END))), 8) AS probability FROM events")
+def stream_scored(spark, d):
+    rows = _stream(spark, d, lambda s: stream.scored(s, _RULE), "append")
+    return rows.select("event_id", "person_id", F.round("probability", 8).alias("probability"))
+
+
+# functions of the user's own, and names for SQL
+
+
+@query("SELECT l_returnflag, round(sum(l_extendedprice * l_discount) / sum(l_extendedprice), 8) AS discount FROM lineitem GROUP BY 1")
+def op_udaf(spark, d):
+    @F.pandas_udf("double")
+    def weighted(value: pd.Series, weight: pd.Series) -> float:
+        return float((value * weight).sum())
+
+    lines = read_table(spark, d, "lineitem", ["l_returnflag", "l_orderkey", "l_discount", "l_extendedprice"])
+    # a grouped-aggregate function has no partial sums, so groups are salted first
+    parts = lines.groupBy("l_returnflag", F.pmod("l_orderkey", F.lit(64)).alias("salt")).agg(weighted("l_discount", "l_extendedprice").alias("total"), weighted(F.lit(1.0), "l_extendedprice").alias("weight"))
+    return parts.groupBy("l_returnflag").agg(F.round(F.sum("total") / F.sum("weight"), 8).alias("discount"))
+
+
+@query("SELECT p_partkey, CAST(k AS INTEGER) AS place, string_split(p_name, ' ')[k + 1] AS word FROM part, range(20) t(k) WHERE k < len(string_split(p_name, ' '))")
+def op_udtf(spark, d):
+    @F.udtf(returnType="place int, word string")
+    class Words:
+        def eval(self, text: str):
+            yield from enumerate(text.split(" ") if text is not None else [])
+
+    spark.udtf.register("trifactor_words", Words)
+    read_table(spark, d, "part", ["p_partkey", "p_name"]).createOrReplaceTempView("trifactor_part")
+    return spark.sql("SELECT p_partkey, w.place, w.word FROM trifactor_part, LATERAL trifactor_words(p_name) w")
+
+
+@query("SELECT * FROM item_key", {})
+def op_item_key(spark, d):
+    return scales.item_key(spark)
+
+
+@query("SELECT relation, count(*) AS ties, count(DISTINCT src) AS namers, round(avg(n), 6) AS mean_n FROM edges LEFT JOIN scores ON person_id = dst GROUP BY 1", {})
+def op_sql_surface(spark, d):
+    sql.register(spark, d)
+    return spark.sql("SELECT relation, count(*) AS ties, count(DISTINCT src) AS namers, round(avg(n), 6) AS mean_n FROM tf_nominations LEFT JOIN tf_scores ON person_id = dst GROUP BY relation")
+
+
+@query("SELECT c_mktsegment, count(*) AS orders, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def op_join_bucketed(spark, d):
+    """Both sides saved in buckets of the key, so the join needs no exchange."""
+    write_buckets(read_table(spark, d, "orders", ["o_custkey", "o_totalprice"]), "trifactor_orders_b", "o_custkey", 8, shared_dir(spark))
+    write_buckets(read_table(spark, d, "customer", ["c_custkey", "c_mktsegment"]), "trifactor_customer_b", "c_custkey", 8, shared_dir(spark))
+    rows = spark.table("trifactor_orders_b").join(spark.table("trifactor_customer_b").hint("merge"), F.col("o_custkey") == F.col("c_custkey"))
+    return rows.groupBy("c_mktsegment").agg(F.count("*").alias("orders"), F.round(F.sum("o_totalprice"), 2).alias("total"))

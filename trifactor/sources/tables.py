@@ -56,9 +56,10 @@ def write_table(df: DataFrame, path: str, fmt: str = "parquet", partition_by: Se
     writer.format(fmt).save(path)
 
 
-def write_buckets(df: DataFrame, table: str, by: str, buckets: int) -> None:
-    """A saved table bucketed by a key, so that later joins on it need no exchange."""
-    df.write.mode("overwrite").bucketBy(buckets, by).sortBy(by).saveAsTable(table)
+def write_buckets(df: DataFrame, table: str, by: str, buckets: int, path: str | None = None) -> None:
+    """A saved table bucketed by a key, so that later joins on it need no exchange; below ``path``, or in the warehouse."""
+    writer = df.write.mode("overwrite").bucketBy(buckets, by).sortBy(by)
+    (writer.option("path", path) if path else writer).saveAsTable(table)
 
 
 def require(df: DataFrame, schema: str) -> DataFrame:

@@ -58,8 +58,43 @@ def running_totals(stream: DataFrame) -> DataFrame:
     return rows.groupBy("person_id").applyInPandasWithState(update, "person_id long, minutes double, n long", "minutes double, n long", "update", "NoTimeout")
 
 
-def run_once(stream: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
-    """All that is there now, into a table in memory (for tests and small results)."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def enriched(stream: DataFrame, people: DataFrame) -> DataFrame:
+    """Events with the columns of a static table (person_id, ...); events of others are dropped."""
+    return records(stream).join(people, "person_id")
+
+
+def followed(stream: DataFrame, first: str, second: str, within: str = "1 hour", late: str = "1 hour") -> DataFrame:
+    """person_id, first_id, second_id: events of one type with those of another within a time after them (two streams joined by an interval)."""
+    one = stream.where(F.col("event_type") == first).select(F.col("user_id").alias("person_id"), F.col("event_id").alias("first_id"), F.col("ts").alias("t1")).withWatermark("t1", late)
+    two = stream.where(F.col("event_type") == second).select(F.col("user_id").alias("other"), F.col("event_id").alias("second_id"), F.col("ts").alias("t2")).withWatermark("t2", late)
+    near = F.expr(f"person_id = other AND t2 > t1 AND t2 <= t1 + INTERVAL {within}")
+    return one.join(two, near).select("person_id", "first_id", "second_id")
+
+
+def scored(stream: DataFrame, weights: dict[str, float]) -> DataFrame:
+    """event_id, person_id, probability: events scored by a fixed logistic rule on category and minutes, as they arrive."""
+    rows = records(stream)
+    eta = F.lit(weights["bias"]) + F.lit(weights["minutes"]) * F.col("minutes")
+    for c in ("game", "social", "video"):
+        eta = eta + F.lit(weights[c]) * (F.col("category") == c).cast("double")
+    return rows.select("event_id", "person_id", (1 / (1 + F.exp(-eta))).alias("probability"))
+
+
+def run_once(stream: DataFrame, folder: str, mode: str, checkpoint: str) -> DataFrame:
+    """All that is there now, into Parquet files: a folder a batch, so a batch that is run again replaces itself.
+
+    ``complete`` output is whole in each batch, and the last one is read; other modes add up.
+    """
+
+    done: list[int] = []
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/{number:08d}")
+        done.append(number)
+
+    query = stream.writeStream.foreachBatch(put).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    spark = stream.sparkSession
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(f"{folder}/{max(done):08d}" if mode == "complete" else f"{folder}/*")
