@@ -1,32 +1,12 @@
-"""Shared storage: where intermediate tables go, so that any executor can be lost and replaced."""
+"""Shared storage, as everywhere in the library, and the session's number of partitions."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+from pyspark.sql import SparkSession
 
-from pyspark.sql import DataFrame, SparkSession
+from ..sources.shared import cut, shared_dir
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """A new folder name below ``spark.checkpoint.dir``.
-
-    The setting is read from the session. Only where it is unset (tests on one
-    machine) a temporary folder is used and remembered in the session.
-    """
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("trifactor.scratch", None)
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="trifactor-")
-        spark.conf.set("trifactor.scratch", root)
-    return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Write ``df`` once to the shared folder and return the written table (a reliable lineage cut)."""
-    spark = df.sparkSession
-    path = shared_dir(spark)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["cut", "scale_partitions", "shared_dir"]
 
 
 def scale_partitions(spark: SparkSession, at_least: int = 1) -> int:
