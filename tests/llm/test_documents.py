@@ -230,6 +230,27 @@ def test_token_counts_follow_edits(docs, rows, none):
             assert tree.replace(a, z, new) == count(s) and tree.text == s
 
 
+def test_kept_trees_follow_a_table_of_edits(spark, docs, rows, none, tmp_path):
+    library = Tokenizer.from_file(bpe.default_path())
+    count = lambda t: len(library.encode(t, add_special_tokens=False).ids)
+    token_counts.counted_trees(docs).write.parquet(str(tmp_path / "trees"))
+    trees = spark.read.parquet(str(tmp_path / "trees"))
+    assert collections.Counter((r.doc_id, "".join(r.leaves), r.n_tokens, sum(r.tokens)) for r in trees.collect()) == collections.Counter((t[0], t[1] or "", count(t[1] or ""), count(t[1] or "")) for t in rows)
+    todo = [(0, 2, 0, 3, "ab"), (0, 1, 50, 60, " new words "), (14, 1, 0, 0, "x"), (None, 1, 0, 5, "y"), (1, 1, None, 5, "z"), (2, 1, 0, 4, None), (999, 1, 0, 1, ""), (3, 1, 10**6, 10**7, "end")]
+    edits = spark.createDataFrame(todo, "doc_id long, seq int, start long, stop long, text string")
+    want = collections.Counter()
+    for t in rows:
+        s = t[1] or ""
+        for _, _, a, z, new in sorted((e for e in todo if e[0] == t[0] and t[0] is not None and None not in e), key=lambda e: e[1]):
+            a = min(a, len(s))
+            s = s[:a] + new + s[max(a, min(z, len(s))) :]
+        want[t[0], s, count(s)] += 1
+    got = token_counts.edited_trees(trees, edits).collect()
+    assert collections.Counter((r.doc_id, "".join(r.leaves), r.n_tokens) for r in got) == want
+    assert max(r.n_encoded for r in got) <= 6 and all(r.n_encoded == 0 for r in got if r.doc_id not in (0, 3, 14))
+    assert token_counts.edited_trees(token_counts.counted_trees(none), edits).count() == 0
+
+
 def test_long_text_edit_touches_few_leaves():
     encode = token_counts.counter(bpe.default_path()).count
     tree = token_counts.CountedText(prose(random.Random(3), 20000), encode)

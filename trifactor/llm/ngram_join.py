@@ -50,6 +50,8 @@ PIVOTS = 8
 REGION = 4096
 #: Open pairs a member from which on a region's members are verified together.
 DENSE = 4
+#: Pairs of rows up to which a part of a region's metric space is compared without pivots.
+PLAIN = 1 << 8
 FLUSH = 1 << 21
 
 
@@ -335,7 +337,7 @@ def voronoi_pairs(x: np.ndarray, y: np.ndarray, radius: float, rows: np.ndarray
         i, j = np.nonzero(d <= radius)
         return [(rows[i], cols[j], d[i, j])]
 
-    if len(rows) * len(cols) <= 1 << 14:
+    if len(rows) * len(cols) <= PLAIN:
         return plain(rows, cols)
     pivots = x[rows[np.linspace(0, len(rows) - 1, min(PIVOTS, len(rows))).astype(int)]]
     to_rows, to_cols = _l1(x[rows], pivots), _l1(y[cols], pivots)
@@ -465,10 +467,12 @@ def linked_regions(rows: DataFrame, docs: DataFrame) -> DataFrame:
     return rows.join(sets, "cls").groupBy("region").applyInArrow(run, "a long, b long, common long, united long").distinct()
 
 
-def join(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+def join(docs: DataFrame, steps: dict[str, int] | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Rows (doc_id, n, cls), links between classes (a, b, common, united) and roots (node, root).
 
     Every pair of classes at 3/4 or more is either among the links or connected by them.
+    ``steps`` is given what each step decided: pairs compared and links found by distances
+    to pivots, by windows pair by pair, and by regions verified together (extra scans).
     """
     rows = cut(document_classes(docs))
     named = rows.where("cls IS NOT NULL").groupBy("cls").agg(F.min("n").alias("n"), F.first("cells").alias("cells"), F.min("chk").alias("lo"), F.max("chk").alias("hi"))
@@ -486,7 +490,11 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     together = linked_regions(rest.where("cls IS NOT NULL").select("region", "cls", "root"), docs)
     # only pairs that met as pivots are verified already: the first members of a part of a region need not be its pivots
     single = rest.where("a IS NOT NULL").select("a", "b").distinct().join(pivoted, ["a", "b"], "left_anti")
-    more = cut(verified(single, docs).union(together))
+    together, alone = cut(together), cut(verified(single, docs))
+    more = alone.union(together)
+    if steps is not None:
+        steps |= {"regions": large.count(), "pivot_pairs": pivoted.count(), "pivot_links": links.count(), "window_pairs": single.count(), "window_links": alone.count()}
+        steps |= {"regions_together": rest.where("region IS NOT NULL").select("region").distinct().count(), "links_together": together.count()}
     if not more.isEmpty():
         links = links.union(more)
         roots = components(links.select("a", "b"))
