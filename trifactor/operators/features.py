@@ -48,12 +48,20 @@ def scale(df: DataFrame, cols: Sequence[str], by: Sequence[str] = (), fit_where=
     return joined.select(*[c for c in df.columns if c not in cols], *[F.when(F.col(f"{c}_z") > 0, (F.col(c) - F.col(f"{c}_a")) / F.col(f"{c}_z")).otherwise(0.0).alias(c) for c in cols])
 
 
-def numbered(df: DataFrame, key: str, parts: int | None = None) -> DataFrame:
-    """Adds place: 0, 1, ... in the order of ``key``, by ranges and prefix sums of their sizes (no global sort in one task)."""
+def numbered(df: DataFrame, keys: str | Sequence, parts: int | None = None) -> DataFrame:
+    """Adds place: 0, 1, ... in the order of ``keys`` (names or Columns), by ranges and prefix sums of their sizes (no global sort in one task)."""
     parts = parts or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ranged = df.repartitionByRange(parts, key).sortWithinPartitions(key)
+    keys = [keys] if isinstance(keys, str) else list(keys)
+    ranged = df.repartitionByRange(parts, *keys).sortWithinPartitions(*keys)
     rows = cut(ranged.select("*", F.spark_partition_id().alias("range_"), F.monotonically_increasing_id().alias("within_")))
     sizes = rows.groupBy("range_").agg(F.count("*").alias("n_"), F.min("within_").alias("first_"))
     base = sizes.withColumn("base_", F.coalesce(F.sum("n_").over(Window.orderBy("range_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     joined = rows.join(F.broadcast(base), "range_")  # one row a range
     return joined.select(*df.columns, (F.col("base_") + F.col("within_") - F.col("first_")).cast("long").alias("place"))
+
+
+def placed(df: DataFrame, group: str, keys: Sequence) -> DataFrame:
+    """Adds place: 0, 1, ... within each value of ``group`` (few values) in the order of ``keys``."""
+    rows = cut(numbered(df, [F.col(group), *keys]))
+    first = rows.groupBy(group).agg(F.min("place").alias("first_"))
+    return rows.join(F.broadcast(first), group).withColumn("place", F.col("place") - F.col("first_")).drop("first_")

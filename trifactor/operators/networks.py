@@ -12,11 +12,13 @@ from ..sources.shared import cut
 RELATIONS = ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW", "F", "O", "P", "A", "N", "R")
 
 
-def handoff_pairs(orders: DataFrame, lineitem: DataFrame) -> DataFrame:
-    """relation, src, dst: within a part and a tag of the line, each buyer names the buyer before."""
-    lines = lineitem.select("l_orderkey", "l_partkey", "l_linenumber", "l_returnflag")
-    heads = orders.select("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority", "o_orderstatus")
-    rows = lines.join(heads, F.col("l_orderkey") == F.col("o_orderkey"))
+def handoff_pairs(orders: DataFrame | None, lineitem: DataFrame) -> DataFrame:
+    """relation, src, dst: within a part and a tag of the line, each buyer names the buyer before. ``orders`` None: the lines carry their order's columns."""
+    rows = lineitem
+    if orders is not None:
+        lines = lineitem.select("l_orderkey", "l_partkey", "l_linenumber", "l_returnflag")
+        heads = orders.select("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority", "o_orderstatus")
+        rows = lines.join(heads, F.col("l_orderkey") == F.col("o_orderkey"))
     tagged = rows.select("l_partkey", "o_custkey", "o_orderdate", "l_orderkey", "l_linenumber", F.explode(F.array("o_orderpriority", "o_orderstatus", "l_returnflag")).alias("relation"))
     before = F.lag("o_custkey").over(Window.partitionBy("l_partkey", "relation").orderBy("o_orderdate", "l_orderkey", "l_linenumber"))
     return tagged.select("relation", F.col("o_custkey").alias("src"), before.alias("dst")).where("dst IS NOT NULL")

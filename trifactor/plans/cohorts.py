@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.keyed import uniform
@@ -10,7 +10,8 @@ from ..operators import activity, centrality, features, networks, scales
 from ..sources.shared import cut
 from ..sources.tables import read_table
 
-PASSES = 20
+#: Passes of the ranks that enter the factors; on all given tables the stopping rule (per node) ends before.
+PASSES = 30
 #: Abnormal counts of the five outcomes among 490 participants.
 ABNORMAL = (68, 36, 14, 11, 16)
 OF = 490
@@ -32,21 +33,30 @@ def demographics(spark: SparkSession, d: str) -> DataFrame:
     )
 
 
-def responses(spark: SparkSession, d: str) -> DataFrame:
+def purchases(spark: SparkSession, d: str) -> DataFrame:
+    """Lines with their order's columns, joined and written once for the answers, records and hand-offs of one query."""
+    lines = read_table(spark, d, "lineitem", ["l_orderkey", "l_partkey", "l_linenumber", "l_quantity", "l_returnflag", "l_shipdate"])
+    heads = read_table(spark, d, "orders", ["o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority", "o_orderstatus"])
+    return cut(lines.join(heads, F.col("l_orderkey") == F.col("o_orderkey")))
+
+
+def responses(spark: SparkSession, d: str, lines: DataFrame | None = None) -> DataFrame:
     """person_id, item_id, response: repeats of an item averaged."""
-    lines = read_table(spark, d, "lineitem", ["l_orderkey", "l_partkey", "l_quantity"])
-    heads = read_table(spark, d, "orders", ["o_orderkey", "o_custkey"])
-    rows = lines.join(heads, F.col("l_orderkey") == F.col("o_orderkey"))
+    rows = lines
+    if rows is None:
+        heads = read_table(spark, d, "orders", ["o_orderkey", "o_custkey"])
+        rows = read_table(spark, d, "lineitem", ["l_orderkey", "l_partkey", "l_quantity"]).join(heads, F.col("l_orderkey") == F.col("o_orderkey"))
     answer = (F.floor(F.col("l_quantity") - 1).cast("int") % 5 + 1).cast("double")
     return rows.groupBy(F.col("o_custkey").alias("person_id"), (F.col("l_partkey") % 80).cast("int").alias("item_id")).agg(F.avg(answer).alias("response"))
 
 
-def trait_scores(spark: SparkSession, d: str) -> DataFrame:
-    return scales.score(responses(spark, d), scales.item_key(spark))
+def trait_scores(spark: SparkSession, d: str, lines: DataFrame | None = None) -> DataFrame:
+    return scales.score(responses(spark, d, lines), scales.item_key(spark))
 
 
-def buyer_records(spark: SparkSession, d: str) -> DataFrame:
-    rows = activity.from_orders(read_table(spark, d, "orders"), read_table(spark, d, "lineitem"), read_table(spark, d, "part"))
+def buyer_records(spark: SparkSession, d: str, lines: DataFrame | None = None) -> DataFrame:
+    orders, rows = (read_table(spark, d, "orders"), read_table(spark, d, "lineitem")) if lines is None else (None, lines)
+    rows = activity.from_orders(orders, rows, read_table(spark, d, "part"))
     return activity.categorise(rows, activity.PART_CATEGORIES)
 
 
@@ -54,18 +64,19 @@ def user_records(spark: SparkSession, d: str, end: str = "value") -> DataFrame:
     return activity.categorise(activity.from_events(read_table(spark, d, "events"), end), activity.EVENT_CATEGORIES)
 
 
-def edges(spark: SparkSession, d: str) -> DataFrame:
-    pairs = networks.handoff_pairs(read_table(spark, d, "orders"), read_table(spark, d, "lineitem"))
-    return networks.nominations(pairs, people(spark, d))
+def edges(spark: SparkSession, d: str, lines: DataFrame | None = None) -> DataFrame:
+    orders, rows = (read_table(spark, d, "orders"), read_table(spark, d, "lineitem")) if lines is None else (None, lines)
+    return networks.nominations(networks.handoff_pairs(orders, rows), people(spark, d))
 
 
-def ranks(spark: SparkSession, d: str, **how) -> DataFrame:
-    return centrality.pagerank(people(spark, d), cut(edges(spark, d)), **({"iterations": PASSES} | how))
+def ranks(spark: SparkSession, d: str, lines: DataFrame | None = None, **how) -> DataFrame:
+    return centrality.pagerank(people(spark, d), cut(edges(spark, d, lines)), **({"iterations": PASSES} | how))
 
 
 def factor_matrix(spark: SparkSession, d: str, nodes: DataFrame | None = None) -> DataFrame:
-    s = features.rank_columns(ranks(spark, d))
-    return features.assemble(nodes if nodes is not None else people(spark, d), trait_scores(spark, d), activity.time_spent(buyer_records(spark, d)), s)
+    lines = purchases(spark, d)
+    s = features.rank_columns(ranks(spark, d, lines))
+    return features.assemble(nodes if nodes is not None else people(spark, d), trait_scores(spark, d, lines), activity.time_spent(buyer_records(spark, d, lines)), s)
 
 
 def planted_outcomes(spark: SparkSession, d: str, matrix: DataFrame | None = None) -> DataFrame:
@@ -85,12 +96,11 @@ def planted_outcomes(spark: SparkSession, d: str, matrix: DataFrame | None = Non
         "m4": 1.5 * F.col("n") - F.col("a") + 0.2 * h(4),
         "m5": F.col("b1") * F.col("b2") + F.abs("sbar") + 0.3 * h(5),
     }
-    rows = z.select("person_id", *[F.round(v, 7).alias(f"k{k}") for k, v in score.items()], *[uniform(7, "null", k, F.col("person_id")).alias(f"u{k}") for k in range(1, 6)])
-    n = F.count("*").over(Window.partitionBy())
-    out = [F.col("person_id")]
-    for k, (name, count) in enumerate(zip(PROBLEMS, ABNORMAL, strict=True), 1):
-        quota = F.floor(n * count / OF)
-        out.append((F.row_number().over(Window.orderBy(F.desc(f"k{name}"), "person_id")) <= quota).cast("int").alias(name))
-    for k, count in enumerate(ABNORMAL, 1):
-        out.append((F.row_number().over(Window.orderBy(F.col(f"u{k}"), "person_id")) <= F.floor(n * count / OF)).cast("int").alias(f"m_obs{k}"))
-    return rows.select(*out)
+    # ranks of all ten orders at once: by ranges of (outcome, key), so no task sorts the whole cohort
+    keys = {name: -F.round(v, 7) for name, v in score.items()} | {f"m_obs{k}": uniform(7, "null", k, F.col("person_id")) for k in range(1, 6)}
+    long = z.select("person_id", *[v.cast("double").alias(k) for k, v in keys.items()]).unpivot(["person_id"], list(keys), "problem", "key")
+    n = cut(z.agg(F.count("*").alias("n")))
+    quota = F.create_map(*[F.lit(x) for names in (PROBLEMS, [f"m_obs{k}" for k in range(1, 6)]) for name, count in zip(names, ABNORMAL, strict=True) for x in (name, count)])
+    rows = features.placed(long, "problem", ["key", "person_id"]).join(F.broadcast(n), F.lit(True))
+    rows = rows.withColumn("y", (F.col("place") < F.floor(F.col("n") * quota[F.col("problem")] / OF)).cast("int"))
+    return rows.groupBy("person_id").pivot("problem", list(keys)).agg(F.first("y"))

@@ -112,8 +112,9 @@ def nominations_nearest_vec(spark, d):
 
 
 def _scaled_ranks(df):
-    n = F.count("*").over(Window.partitionBy())
-    return df.select("person_id", *[F.round(x, 6).alias(x) for x in (*TRAITS, *BEHAVIOUR)], *[F.round(F.col(x) * n, 6).alias(x) for x in RANKS])
+    df = cut(df)
+    rows = df.join(F.broadcast(df.agg(F.count("*").alias("n_"))), F.lit(True))
+    return rows.select("person_id", *[F.round(x, 6).alias(x) for x in (*TRAITS, *BEHAVIOUR)], *[F.round(F.col(x) * F.col("n_"), 6).alias(x) for x in RANKS])
 
 
 _MATRIX = f"person_id, {rounds((*TRAITS, *BEHAVIOUR), 6)}, " + ", ".join(f"round({x} * count(*) OVER (), 6) AS {x}" for x in RANKS)
@@ -387,13 +388,13 @@ def ergm_gof(spark, d):
 # ranks
 
 
-@query("SELECT relation, person_id, round(rank * n, 7) AS rank FROM rank20 JOIN cohort USING (relation, person_id)")
+@query("SELECT relation, person_id, round(rank * n, 7) AS rank FROM rank30 JOIN cohort USING (relation, person_id)")
 def pagerank_fixed(spark, d):
     nodes = c.people(spark, d)
     return c.ranks(spark, d, engine="join").join(F.broadcast(nodes.agg(F.count("*").alias("n_"))), F.lit(True)).select("relation", "person_id", F.round(F.col("rank") * F.col("n_"), 7).alias("rank"))
 
 
-@query("SELECT relation, person_id, round(rank * n, 7) AS rank FROM drank20 JOIN cohort USING (relation, person_id)")
+@query("SELECT relation, person_id, round(rank * n, 7) AS rank FROM drank30 JOIN cohort USING (relation, person_id)")
 def pagerank_redistribute(spark, d):
     nodes = c.people(spark, d)
     return c.ranks(spark, d, dangling="redistribute").join(F.broadcast(nodes.agg(F.count("*").alias("n_"))), F.lit(True)).select("relation", "person_id", F.round(F.col("rank") * F.col("n_"), 7).alias("rank"))

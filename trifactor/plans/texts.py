@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 
 RELATIONS = ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW", "F", "O", "P", "A", "N", "R")
-PASSES = 20
+PASSES = 30
 Z = ("n", "e", "o", "a", "c", "b1", "b2", "s1", "s8", "sbar")
 
 
