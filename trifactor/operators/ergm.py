@@ -386,9 +386,9 @@ def simulated_fit(nodes: DataFrame, edges: DataFrame, terms: Sequence[str] = SIM
         for _ in range(rounds):
             graph, value = _Graph(n, src, dst), start.copy()
             size = int(start[0])
-            value = graph.walk(weights, 20 * size, draw, value)
+            value = graph.walk(weights, max(20 * size, 10_000), draw, value)
             for k in range(draws):
-                value = graph.walk(weights, size, draw, value)
+                value = graph.walk(weights, max(size, 1_000), draw, value)
                 seen[k] = value
             mean, sd = seen.mean(0), seen.std(0, ddof=1)
             odd = not 0.2 <= mean[0] / max(start[0], 1) <= 5

@@ -366,7 +366,7 @@ def ergm_score_at_zero(spark, d):
 def _table(spark, d, sampled):
     nodes, edges = _attributes(spark, d), cut(c.edges(spark, d))
     frame = ergm.sampled_frame(nodes, edges, NUMBERS, CLASSES) if sampled else ergm.change_frame(nodes, edges, NUMBERS, CLASSES)
-    return spark.createDataFrame(ergm.fit(frame, ergm.term_names(NUMBERS, CLASSES)))
+    return spark.createDataFrame(ergm.fit(frame, ergm.term_names(NUMBERS, CLASSES), counts=not sampled))
 
 
 @query(None)
