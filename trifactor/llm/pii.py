@@ -1,7 +1,7 @@
 """Personal data: generators propose spans, boosted trees judge them, calibrated thresholds select.
 
 Four base kinds (email, ip, card, phone) are found by fixed rules and always stay.
-Generators with high recall propose further, overlapping spans: key-like runs,
+Generators with high recall propose further, overlapping spans: key-like runs (letters and digits),
 values assigned to names such as "token", written-out mail addresses, national
 phone numbers, social security and bank account numbers. Each gets features of
 its format and context; gradient-boosted trees, trained here on lines made by a
@@ -15,6 +15,7 @@ searches take time in proportion to the text, so very long texts are safe.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import math
 import random
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 KINDS = ("secret", "written_email", "local_phone", "ssn", "iban")
-TRAIN_LINES = 6000
+TRAIN_LINES = 8000
 PRECISION = 0.995
 ROUNDS = 60
 DEPTH = 4
@@ -96,24 +97,37 @@ _RUN = re.compile(r"(?<![A-Za-z0-9_+/=-])[A-Za-z0-9_+/=-]{16,}+(?![A-Za-z0-9_+/=
 _ASSIGNED = re.compile(r"(?<![A-Za-z])[A-Za-z_-]{2,30}+ ?[=:] ?[\"']?([^\s\"',;]{8,}+)")
 _WRITTEN = re.compile(r"[A-Za-z0-9._-]{1,64}+ ?[\[(]at[\])] ?[A-Za-z0-9-]{1,64}+(?: ?(?:\.|[\[(]dot[\])]) ?[A-Za-z0-9-]{1,64}+)+")
 _NATIONAL = re.compile(r"(?<![0-9+])\(?[0-9]{3}\)?[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9])")
-_SSN = re.compile(r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])")
+_TRUNK = re.compile(r"(?<![0-9+.-])0[0-9]{2,4} [0-9]{3,4} [0-9]{3,4}(?![0-9])")
+_SSN = re.compile(r"(?<![0-9-])[0-9]{3}(?:-[0-9]{2}-| [0-9]{2} )[0-9]{4}(?![0-9-])")
+_PASSWORD = re.compile(r"(?i:password|passwd|passphrase|pwd|secret) ?(?:[=:]|is) ?[\"']?([^\s\"',;]{8,}+)")
+_PARTED = re.compile(r"(?<![A-Za-z0-9_.-])eyJ[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]{8,}+")
+_KEY_HEAD, _KEY_TAIL = re.compile(r"-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----"), re.compile(r"-----END [A-Z ]{0,20}PRIVATE KEY-----")
 _IBAN = re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])")
 
 
 def proposals(text: str) -> list[tuple[str, int, int]]:
     """Overlapping candidate spans of all further kinds."""
     out = []
+    if "PRIVATE KEY-----" in text:  # a whole key with its frame; without an end, the frame's head alone
+        ends = [m.end() for m in _KEY_TAIL.finditer(text)]
+        for m in _KEY_HEAD.finditer(text):
+            at = bisect.bisect_right(ends, m.end())
+            out.append(("secret", m.start(), ends[at] if at < len(ends) else m.end()))
+    if "eyJ" in text:
+        out += [("secret", *m.span()) for m in _PARTED.finditer(text)]
+    if any(w in text for w in ("assw", "ASSW", "assp", "ASSP", "pwd", "PWD", "Pwd", "ecret", "ECRET")):
+        out += [("secret", *m.span(1)) for m in _PASSWORD.finditer(text)]
     if "[at]" in text or "(at)" in text:
         out += [("written_email", *m.span()) for m in _WRITTEN.finditer(text)]
     digits = any(d in text for d in "0123456789")
     if digits or any(p in text for p in _PREFIXES):
-        out += [("secret", *m.span()) for m in _RUN.finditer(text) if m[0].startswith(_PREFIXES) or any(map(str.isdigit, m[0]))]
+        out += [("secret", *m.span()) for m in _RUN.finditer(text) if m[0].startswith(_PREFIXES) or any(map(str.isdigit, m[0])) and any(map(str.isalpha, m[0]))]
     if digits:
         out += [("secret", *m.span(1)) for m in _ASSIGNED.finditer(text) if any(map(str.isdigit, m[1]))]
-        out += [("local_phone", *m.span()) for m in _NATIONAL.finditer(text)]
+        out += [("local_phone", *m.span()) for pattern in (_NATIONAL, _TRUNK) for m in pattern.finditer(text)]
         out += [("ssn", *m.span()) for m in _SSN.finditer(text)]
         out += [("iban", *m.span()) for m in _IBAN.finditer(text)]
-    return out
+    return list(dict.fromkeys(out))
 
 
 _CUES = {
@@ -124,7 +138,7 @@ _CUES = {
     "iban": ("iban", "account", "bank", "transfer"),
 }
 _AGAINST = frozenset(("commit", "sha", "md5", "checksum", "order", "isbn", "version", "uuid", "build", "hash", "invoice", "part", "ref", "http", "https", "img", "figure"))
-_PREFIXES = ("AKIA", "ASIA", "ghp_", "gho_", "xox", "sk-", "sk_", "AIza", "eyJ")
+_PREFIXES = ("AKIA", "ASIA", "ghp_", "gho_", "xox", "sk-", "sk_", "AIza", "eyJ", "-----BEGIN")
 
 FEATURES = (
     *(f"is_{k}" for k in KINDS), "length", "digits", "upper", "lower", "other", "entropy", "changes", "distinct", "hex", "prefix",
@@ -243,15 +257,15 @@ _UP, _LOW, _DIG, _HEX = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxy
 
 def made_line(r: random.Random) -> tuple[str, list[tuple[int, int]]]:
     """A line of invented words with something in it, and the spans that are personal or secret."""
-    kind = r.randrange(18)
+    kind = r.randrange(27)
     lead = lead_of(r, kind)
-    good = kind < 9
+    good = kind < 9 or 18 <= kind < 23
     if kind == 0:
         s = r.choice(("AKIA", "ASIA")) + _letters(r, _UP + _DIG, 16)
     elif kind == 1:
         s = r.choice(("ghp_", "sk-", "sk_live_", "xoxb-", "AIza")) + _letters(r, _UP + _LOW + _DIG, r.randint(24, 40))
     elif kind in (2, 3):
-        s = _letters(r, r.choice((_HEX, _UP + _LOW + _DIG, _LOW + _DIG)), r.randint(16, 64))
+        s = _letters(r, r.choice((_HEX, _UP + _LOW + _DIG, _LOW + _DIG)), r.randint(16, 64) if r.random() < 0.8 else r.randint(64, 400))
         s = s[:-1] + r.choice(_DIG)
     elif kind == 4:
         s = _letters(r, _UP + _LOW + _DIG, r.randint(8, 15)) + r.choice(_DIG) + r.choice("!$#")
@@ -282,8 +296,27 @@ def made_line(r: random.Random) -> tuple[str, list[tuple[int, int]]]:
         s = _letters(r, _UP, 2) + _letters(r, _DIG, 2) + _letters(r, _UP + _DIG, r.choice((8, 12, 16)))
     elif kind == 16:
         s = r.choice(("3.14159265", "2024-05-01", "12:30:45.123", "1,024,000", "v2.10.3-rc1", "0.5-1.5mm")) + str(r.randint(1, 99))
-    else:
+    elif kind == 17:
         s = "".join(_word(r) for _ in range(4)) + str(r.randint(0, 9))
+    elif kind == 18:
+        s = (_word(r) + _word(r) + _word(r))[: r.randint(8, 20)].ljust(8, "x")
+    elif kind == 19:
+        s = ".".join(["eyJ" + _letters(r, _UP + _LOW + _DIG, r.randint(12, 40)), *(_letters(r, _UP + _LOW + _DIG + "_-", r.randint(12, 60)) for _ in range(2))])
+    elif kind == 20:
+        name = r.choice(("", "RSA ", "EC ", "OPENSSH "))
+        s = f"-----BEGIN {name}PRIVATE KEY-----\n{_letters(r, _UP + _LOW + _DIG + '+/', r.randint(64, 300))}\n-----END {name}PRIVATE KEY-----"
+    elif kind == 21:
+        s = f"{_letters(r, _DIG, 3)} {_letters(r, _DIG, 2)} {_letters(r, _DIG, 4)}"
+    elif kind == 22:
+        s = f"0{_letters(r, _DIG, r.randint(2, 4))} {_letters(r, _DIG, r.randint(3, 4))} {_letters(r, _DIG, r.randint(3, 4))}"
+    elif kind == 23:
+        s = f"{_letters(r, _DIG, 3)} {_letters(r, _DIG, 2)} {_letters(r, _DIG, 4)}"
+    elif kind == 24:
+        s = f"0{_letters(r, _DIG, r.randint(2, 4))} {_letters(r, _DIG, r.randint(3, 4))} {_letters(r, _DIG, r.randint(3, 4))}"
+    elif kind == 25:
+        s = (_word(r) + _word(r) + _word(r)).ljust(8, "x")
+    else:
+        s = _letters(r, _DIG, r.randint(8, 24))
     quote = '"' if kind in (2, 3, 4) and r.random() < 0.5 else ""
     start = len(lead) + len(quote)
     return f"{lead}{quote}{s}{quote} {' '.join(_word(r) for _ in range(r.randint(0, 5)))}", [(start, start + len(s))] if good else []
@@ -292,12 +325,14 @@ def made_line(r: random.Random) -> tuple[str, list[tuple[int, int]]]:
 def lead_of(r: random.Random, kind: int) -> str:
     words = " ".join(_word(r) for _ in range(r.randint(0, 8)))
     cue = {
+        18: ("password", "passwd", "pwd", "secret", "passphrase"), 21: ("SSN", "social security", "ssn", "SSN is"), 22: ("phone", "tel", "call", "mobile", "fax"),
+        23: ("order", "part", "invoice", "isbn", "ref"), 24: ("order", "part", "invoice", "version", "ref"), 26: ("id", "n", "total", "code", "number"), 25: ("title", "author", "order", "version", "build", "figure"),
         2: ("token", "secret", "api_key", "password", "auth_token", "access key"), 3: ("token", "secret_key", "apikey", "credential", "password"), 4: ("password", "passwd", "pwd"),
         6: ("phone", "tel", "call", "mobile", "cell phone"), 7: ("SSN", "social security", "ssn"),
         9: ("commit", "sha", "md5", "checksum", "hash"), 10: ("uuid", "ref", "order"), 13: ("order", "part", "invoice", "isbn", "ref"), 14: ("version", "part", "build"), 15: ("part", "ref", "order"), 16: ("size", "value", "x", "time", "rate"),
     }
-    if kind in (2, 3, 4):
-        return f"{words} {r.choice(cue[kind])}{r.choice((' = ', '=', ': '))}".lstrip()
+    if kind in (2, 3, 4, 18, 25, 26) and not (kind == 26 and r.random() < 0.5):
+        return f"{words} {r.choice(cue[kind])}{r.choice((' = ', '=', ': ', ' is ') if kind in (2, 3) else (' = ', '=', ': '))}".lstrip()
     if kind in cue:
         return f"{words} {r.choice(cue[kind])}{r.choice((' ', ': ', ' = ' if kind == 16 else ' '))}".lstrip()
     return f"{words} " if words else ""
@@ -337,12 +372,24 @@ def chosen_spans(text: str, base: list[tuple[str, int, int]], forest: Forest) ->
     if not found:
         return []
     p = forest.chance(np.array([features(text, *c) for c in found]))
-    taken = [(a, z) for _, a, z in base]
+    # taken spans do not overlap, so in order of start their ends are in order, too
+    taken = sorted((a, z) for _, a, z in base)
+    starts, ends = [], []
+    for a, z in taken:  # base kinds may overlap each other: as stretches
+        if starts and a < ends[-1]:
+            ends[-1] = max(ends[-1], z)
+        else:
+            starts.append(a)
+            ends.append(z)
     out = []
     for k in sorted(range(len(found)), key=lambda k: (-p[k], found[k][1], -found[k][2], found[k][0])):
         kind, a, z = found[k]
-        if p[k] >= forest.limits[kind] and all(z <= b or a >= y for b, y in taken):
-            taken.append((a, z))
+        if p[k] < forest.limits[kind]:
+            continue
+        at = bisect.bisect_right(ends, a)  # the first stretch that ends behind the start
+        if at == len(ends) or starts[at] >= z:
+            starts.insert(at, a)
+            ends.insert(at, z)
             out.append(found[k])
     return sorted(out, key=lambda c: (KINDS.index(c[0]), c[1]))
 
