@@ -7,6 +7,8 @@ table of random byte codes, with a final mix; it does not depend on the place.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -66,6 +68,12 @@ def _power(kind: str, n: int) -> np.ndarray:
     return have
 
 
+def release() -> None:
+    """Give freed memory back to the system (the C library keeps it otherwise, in every worker of an executor)."""
+    with contextlib.suppress(OSError, AttributeError):  # another C library has no such call
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Offsets (rows + 1) and bytes of a string column; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):
@@ -162,3 +170,4 @@ def shingle_sets(column: pa.Array, k: int = SHINGLE, low: bool = True) -> Iterat
                 yield distinct(rolls[a : b - k + 1])
             else:
                 yield rolled(words[a:b], b - a) if b > a else np.zeros(0, np.uint64)
+    release()
