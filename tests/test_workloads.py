@@ -187,3 +187,13 @@ def test_built_in_engines_agree_on_separable_data(spark):
     for method in ("logistic", "svm", "tree", "naive_bayes"):
         rows = tables.built_in(df, df, method).toPandas()
         assert (rows.prediction == rows.y).mean() > 0.95
+
+
+def test_fit_from_a_part_ends_at_the_same_place(spark, monkeypatch):
+    nodes, edges, _ = graph(spark, 60)
+    terms = ergm.term_names(["n", "e"], ["m1"])
+    frame = ergm.change_frame(nodes, edges, ["n", "e"], ["m1"], ["A"])
+    plain = ergm.fit(frame, terms, ["A"])
+    monkeypatch.setattr(ergm, "START", 500)
+    started = ergm.fit(frame, terms, ["A"])
+    assert np.allclose(plain.estimate, started.estimate, atol=1e-7) and np.allclose(plain.se, started.se, rtol=1e-5)

@@ -24,6 +24,8 @@ from ..sources.shared import cut
 from .features import numbered
 from .networks import RELATIONS, mutual_ties, transitive_triads
 
+#: Pairs beyond which a fit starts from a part of them.
+START = 2_000_000
 #: Ordered pairs beyond which all of them are not built; use sampled pairs there.
 MAX_DYADS = 50_000_000
 
@@ -199,9 +201,11 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
     of all relations, sums of fixed size meet, and a small solve follows. A step
     that lowers the likelihood is halved; terms without information are dropped.
     Weighted pairs give sandwich errors, unless the weights are ``counts`` of pairs.
+    Frames of more than START pairs start from the estimate on a sixteenth of them (by
+    hash), which saves scans and does not change where they end.
     """
     r, p = len(relations), len(terms)
-    frame = frame.select("change", "mask", "weight")
+    whole, frame = frame, frame.select("change", "mask", "weight")
     stats = frame.select(*[F.col("change")[k].alias(f"c{k}") for k in range(p)]).agg(*[F.avg(f"c{k}").alias(f"m{k}") for k in range(p)], *[F.stddev_pop(f"c{k}").alias(f"s{k}") for k in range(p)]).first()
     mean = np.array([0.0 if k == 0 else stats[f"m{k}"] for k in range(p)])
     scale = np.array([1.0 if k == 0 or not stats[f"s{k}"] else stats[f"s{k}"] for k in range(p)])
@@ -233,6 +237,12 @@ def fit(frame: DataFrame, terms: Sequence[str], relations: Sequence[str] = RELAT
         return out
 
     theta = np.zeros((r, p))
+    if {"src", "dst"} <= set(whole.columns) and whole.count() > START:
+        first = fit(cut(whole.where(F.pmod(F.xxhash64("src", "dst"), F.lit(16)) == 0)), terms, relations, max_iter, 1e-4, ridge, True)
+        # from the original to the standardised scale
+        given = first["estimate"].to_numpy().reshape(r, p)
+        theta = given * scale
+        theta[:, 0] = given @ np.r_[1.0, mean[1:]]
     now = sums(theta, range(r))
     passes, done = np.zeros(r, int), np.zeros(r, bool)
     step = np.zeros((r, p))
