@@ -3,6 +3,10 @@
 Order: quality rules, line deduplication, one document of each group of near
 duplicates, mixing to target weights, BPE encoding. Every stage works on all that
 the one before kept; the last one returns the encoded documents.
+
+Null and empty texts fail the quality rules' base checks and go in the first stage.
+Null ids, repeated rows and ties follow each operator's own rules (see their modules);
+extra columns pass through all stages but the last. An empty table gives no rows.
 """
 
 from __future__ import annotations
