@@ -197,3 +197,15 @@ def test_fit_from_a_part_ends_at_the_same_place(spark, monkeypatch):
     monkeypatch.setattr(ergm, "START", 500)
     started = ergm.fit(frame, terms, ["A"])
     assert np.allclose(plain.estimate, started.estimate, atol=1e-7) and np.allclose(plain.se, started.se, rtol=1e-5)
+
+
+def test_ranks_go_to_a_task_a_relation(spark, monkeypatch):
+    draw = np.random.default_rng(6)
+    edges = spark.createDataFrame([(r, int(a), int(b)) for r in "xy" for a, b in draw.integers(-4, 16, (60, 2)) if a != b], "relation string, src long, dst long").distinct().repartition(3).cache()
+    nodes = spark.range(-4, 17).select(F.col("id").alias("person_id"))
+    want = {(r.relation, r.person_id): (r.rank, r.passes) for r in centrality.pagerank(nodes, edges, iterations=4, dangling="redistribute", engine="join").collect()}
+    monkeypatch.setattr(centrality, "LOCAL_EDGES", max(r["count"] for r in edges.groupBy("relation").count().collect()))
+    monkeypatch.setattr(centrality, "_joined", None)  # edges of all relations together do not count
+    monkeypatch.setattr(centrality, "PACK", 7, raising=False)
+    got = {(r.relation, r.person_id): (r.rank, r.passes) for r in centrality.pagerank(nodes, edges, iterations=4, dangling="redistribute").collect()}
+    assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k]) for k in want)
