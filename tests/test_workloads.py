@@ -199,6 +199,26 @@ def test_fit_from_a_part_ends_at_the_same_place(spark, monkeypatch):
     assert np.allclose(plain.estimate, started.estimate, atol=1e-7) and np.allclose(plain.se, started.se, rtol=1e-5)
 
 
+def test_points_and_neighbours_in_bounded_memory():
+    import tracemalloc
+
+    from trifactor.models import baselines
+
+    draw = np.random.default_rng(5)
+    x, z, y = draw.normal(size=(2500, 12)), draw.normal(size=(2500, 12)), draw.integers(0, 2, 2500).astype(float)
+    gap = ((x[:30, None] - x[None]) ** 2).sum(2)
+    np.fill_diagonal(gap, np.inf)
+    tracemalloc.start()
+    made, found = evaluate.smote_rows(x, 200, "s"), baselines.knn(x, y, z)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 250e6  # all differences at once are 600 MB
+    ends = made[:30] - x[:30]
+    assert np.allclose(np.cross(ends[:, :3], (x[gap.argmin(1)] - x[:30])[:, :3]), 0, atol=1e-9)
+    near = np.argsort(((z[:40, None] - x[None]) ** 2).sum(2), axis=1, kind="stable")[:, :5]
+    assert found[:40].tolist() == (y[near].mean(1) > 0.5).astype(int).tolist()
+
+
 def test_ranks_go_to_a_task_a_relation(spark, monkeypatch):
     draw = np.random.default_rng(6)
     edges = spark.createDataFrame([(r, int(a), int(b)) for r in "xy" for a, b in draw.integers(-4, 16, (60, 2)) if a != b], "relation string, src long, dst long").distinct().repartition(3).cache()

@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import numpy as np
 
+#: Distances in a block, at most (one row of them at least).
+BLOCK = 1 << 22
+
 
 def logistic(x: np.ndarray, y: np.ndarray, z: np.ndarray, ridge: float = 1e-6, passes: int = 25) -> np.ndarray:
     """Iteratively reweighted least squares with an intercept."""
@@ -31,9 +34,20 @@ def svm(x: np.ndarray, y: np.ndarray, z: np.ndarray, passes: int = 300) -> np.nd
 
 
 def knn(x: np.ndarray, y: np.ndarray, z: np.ndarray, k: int = 5) -> np.ndarray:
-    d = ((z[:, None, :] - x[None, :, :]) ** 2).sum(2)
-    near = np.argsort(d, axis=1, kind="stable")[:, :k]
-    return (y[near].mean(1) > 0.5).astype(int)
+    """Majority of the ``k`` nearest, ties to the earlier row; in blocks, so that memory does not grow with both tables."""
+    if len(x) <= k:
+        return np.full(len(z), int(y.mean() > 0.5))
+    out, step = np.zeros(len(z), int), max(1, BLOCK // len(x))
+    xx, zz = (x * x).sum(1), (z * z).sum(1)
+    slack = 1e-9 * (xx.max() + zz.max(initial=0))  # far above the error of expanded squares
+    for lo in range(0, len(z), step):
+        about = zz[lo : lo + step, None] + xx - 2 * (z[lo : lo + step] @ x.T)
+        edge = np.partition(about, k - 1, axis=1)[:, k - 1] + slack
+        for i, row in enumerate(about):
+            at = np.flatnonzero(row <= edge[i])  # the nearest are among these, in the order of rows
+            d = ((z[lo + i] - x[at]) ** 2).sum(1)
+            out[lo + i] = y[at[np.argsort(d, kind="stable")[:k]]].mean() > 0.5
+    return out
 
 
 def tree(x: np.ndarray, y: np.ndarray, z: np.ndarray, depth: int = 5, least: int = 2) -> np.ndarray:

@@ -13,6 +13,8 @@ from ..models import baselines, mlp
 from . import features
 from .sampling import split
 
+#: Numbers in a block of differences, at most (one row of them at least).
+BLOCK = 1 << 22
 RESULT = "problem string, method string, combo string, run int, person_id long, y int, prediction int, probability double"
 
 
@@ -31,9 +33,13 @@ def smote_rows(x: np.ndarray, target: int, seed: str) -> np.ndarray:
     """Points between each row (in turn) and its nearest other row, ``target`` of them: what sampling.smote gives for rows in order of id."""
     if len(x) < 2:
         return np.repeat(x, target, axis=0)[:target]
-    d = np.round(((x[:, None] - x[None]) ** 2).sum(2), 9)
-    np.fill_diagonal(d, np.inf)
-    near, turn = d.argmin(1), np.arange(target) % len(x)
+    turn = np.arange(target) % len(x)
+    bases = min(target, len(x))  # rows after these have no turn
+    near, step = np.empty(bases, np.int64), max(1, BLOCK // x.size)
+    for lo in range(0, bases, step):
+        d = np.round(((x[lo : min(lo + step, bases), None] - x[None]) ** 2).sum(2), 9)
+        d[np.arange(len(d)), np.arange(lo, lo + len(d))] = np.inf
+        near[lo : lo + len(d)] = d.argmin(1)
     import hashlib
 
     u = np.array([int(hashlib.md5(f"{seed}|{t + 1}".encode()).hexdigest()[:8], 16) for t in range(target)]) / 2**32
