@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from trifactor.models import mlp, store, tables
-from trifactor.operators import centrality, correlate, ergm, evaluate, features, networks, sampling
+from trifactor.operators import centrality, correlate, describe, ergm, evaluate, features, networks, sampling
 from trifactor.sources import shared
 
 EDGES = "relation string, src long, dst long"
@@ -229,3 +229,14 @@ def test_ranks_go_to_a_task_a_relation(spark, monkeypatch):
     monkeypatch.setattr(centrality, "PACK", 7, raising=False)
     got = {(r.relation, r.person_id): (r.rank, r.passes) for r in centrality.pagerank(nodes, edges, iterations=4, dangling="redistribute").collect()}
     assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k]) for k in want)
+
+
+def test_sums_at_a_border_stay_in_their_bin(spark):
+    terms = [37.48, 22.81, 19.74, 9.37, 10.6]  # 100 exactly, below it as doubles in this order
+    low = 0.0
+    for x in terms:
+        low += x
+    assert low < 100
+    rows = spark.createDataFrame([(low,), (100.0,), (250.0,)], "b1 double")
+    got = {r.bin_start: r.frequency for r in describe.histogram(rows, ["b1"], 100.0).collect()}
+    assert got == {100.0: 2, 200.0: 1}
