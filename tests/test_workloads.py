@@ -240,3 +240,16 @@ def test_sums_at_a_border_stay_in_their_bin(spark):
     rows = spark.createDataFrame([(low,), (100.0,), (250.0,)], "b1 double")
     got = {r.bin_start: r.frequency for r in describe.histogram(rows, ["b1"], 100.0).collect()}
     assert got == {100.0: 2, 200.0: 1}
+
+
+def test_queries_follow_their_tables(spark, tmp_path):
+    from trifactor.plans import relational, workloads
+
+    spark.createDataFrame([(1, 7), (2, 87), (3, 11), (4, None)], "l_orderkey long, l_partkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    assert sorted(map(tuple, relational.op_item_key(spark, str(tmp_path)).collect())) == [(7, "o", -1), (11, "e", 1)]
+    draw = np.random.default_rng(1)
+    vectors = [(k, draw.normal(size=64).tolist(), k % 2) for k in range(40)] + [(90, None, 0), (91, [1.0], 1), (92, [float("nan")] * 64, 1)]
+    spark.createDataFrame(vectors, "vec_id long, embedding array<float>, label int").repartition(3).write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {r.part: (r.rows, r.cols, r.value) for r in workloads.model_store(spark, str(tmp_path)).collect()}
+    assert [got[k][:2] for k in range(4)] == [(64, 3), (3, 0), (3, 2), (2, 0)]
+    assert all(np.isfinite(v).all() for *_, v in got.values())
