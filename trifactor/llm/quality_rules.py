@@ -20,12 +20,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .bitmaps import wanted as marks_of
+from .storage import cut
 from .words import chunks, hashed_words, rolled, text_bytes
 
 BUCKET_BITS = 16
 GRAM = 4
-#: Trusted documents at most; the first in the order of a hash of their ids.
-TRUSTED_ROWS = 20_000
 #: Mean log ratio an n-gram, at least; clean prose lies near +0.06, documents labelled bad below -0.65.
 THRESHOLD = -0.4
 MIN_WORDS = 50
@@ -103,34 +103,62 @@ def _own_grams(here: np.ndarray, part: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return grams(part), inside
 
 
-def trusted_ids(labels: DataFrame, rows: int = TRUSTED_ROWS) -> np.ndarray:
-    """Sorted ids of at most ``rows`` documents labelled good, by a hash of the id."""
-    good = labels.where("quality = 1 AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long")).distinct()
-    return np.sort(np.array([r[0] for r in good.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows).collect()], np.int64))
+def trusted_ids(labels: DataFrame) -> DataFrame:
+    """doc_id of all documents labelled good, each once."""
+    return labels.where("quality = 1 AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
 
 
-def gram_ratios(docs: DataFrame, trusted: np.ndarray, smoothing: float = SMOOTHING) -> np.ndarray:
-    """Fixed-point log ratios of all buckets, counted over every whole text; 2**BUCKET_BITS rows reach the driver."""
+#: Ranges of buckets that the counts of a task are packed into, a row each.
+RANGES = 16
+
+
+def _counted(texts: DataFrame) -> DataFrame:
+    """part (a range of buckets), n (packed counts): n-grams of all texts (one column), summed a task."""
     size = 1 << BUCKET_BITS
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        raw, target = np.zeros(size, np.int64), np.zeros(size, np.int64)
+        total = np.zeros(size, np.int64)
         for b in batches:
-            ids = b.column(0).to_numpy(zero_copy_only=False)
-            good = np.isin(ids, trusted)
-            at, data = text_bytes(b.column(1))
+            at, data = text_bytes(b.column(0))
             for lo, hi in chunks(at):
-                here = at[lo : hi + 1] - at[lo]
-                bucket, inside = _own_grams(here, data[at[lo] : at[hi]])
-                raw += np.bincount(bucket[inside], minlength=size)
-                for k in np.flatnonzero(good[lo:hi]):
-                    own = slice(here[k], max(here[k], here[k + 1] - GRAM + 1))
-                    target += np.bincount(bucket[own], minlength=size)
-        some = np.flatnonzero(raw)
-        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(raw[some]), pa.array(target[some])], names=["bucket", "n_raw", "n_target"])
-
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(count, "bucket int, n_raw long, n_target long")
-    found = rows.groupBy("bucket").agg(F.sum("n_raw").alias("n_raw"), F.sum("n_target").alias("n_target")).toPandas()
+                bucket, inside = _own_grams(at[lo : hi + 1] - at[lo], data[at[lo] : at[hi]])
+                total += np.bincount(bucket[inside], minlength=size)
+        if total.any():
+            parts = total.reshape(RANGES, -1)
+            yield pa.RecordBatch.from_arrays([pa.array(range(RANGES), pa.int32()), pa.array([x.tobytes() for x in parts], pa.binary())], names=["part", "n"])
+
+    return texts.mapInArrow(count, "part int, n binary")
+
+
+def _added(table: pa.Table) -> pa.Table:
+    """A row of both counts for each bucket of a range."""
+    width = (1 << BUCKET_BITS) // RANGES
+    out = np.zeros((2, width), np.int64)
+    for target, n in zip(table.column("target").to_pylist(), table.column("n"), strict=True):
+        out[int(target)] += np.frombuffer(n.as_buffer(), np.int64)
+    bucket = table.column("part")[0].as_py() * width + np.arange(width, dtype=np.int32)
+    return pa.table({"bucket": pa.array(bucket.astype(np.int32)), "n_raw": out[0], "n_target": out[1]})
+
+
+def gram_ratios(docs: DataFrame, trusted: DataFrame | np.ndarray, smoothing: float = SMOOTHING) -> np.ndarray:
+    """Fixed-point log ratios of all buckets, counted over every whole text and every trusted one; 2**BUCKET_BITS rows reach the driver.
+
+    A bitmap of fixed size tells tasks which ids may be trusted; a join decides.
+    """
+    size = 1 << BUCKET_BITS
+    if isinstance(trusted, np.ndarray):
+        trusted = docs.sparkSession.createDataFrame([(int(i),) for i in trusted], "doc_id long")
+    trusted = cut(trusted)
+    marks = marks_of(trusted)
+
+    def likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array(marks.holds(b.column(0).to_numpy())))
+
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    good = slim.where("doc_id IS NOT NULL").mapInArrow(likely, slim.schema).join(trusted.hint("merge"), "doc_id", "left_semi")
+    rows = _counted(slim.select("text")).withColumn("target", F.lit(False)).union(_counted(good.select("text")).withColumn("target", F.lit(True)))
+    found = rows.groupBy("part").applyInArrow(_added, "bucket int, n_raw long, n_target long").toPandas()
     raw, target = np.zeros(size), np.zeros(size)
     raw[found["bucket"]], target[found["bucket"]] = found["n_raw"], found["n_target"]
     if not target.sum():

@@ -21,7 +21,7 @@ RESULT = "problem string, method string, combo string, run int, person_id long,
 def scaled_sample(matrix: DataFrame, outcomes: DataFrame, problems: Sequence[str], runs: int, cols: Sequence[str], seed: int = 42, n_neg: int = 200) -> DataFrame:
     """problem, run, person_id, split, y, x: the split's rows with features scaled on its training rows.
 
-    Samples have fixed quotas, so they are small beside the matrix; Spark broadcasts them if they are small enough.
+    Ordinary training rows have a quota; abnormal rows and their test partners grow with the rare class; Spark broadcasts them if they are small enough.
     """
     samples = split(outcomes, problems, runs, n_neg, seed)
     rows = samples.join(matrix.select("person_id", *[F.col(c).cast("double").alias(c) for c in cols]), "person_id")
@@ -49,7 +49,7 @@ def smote_rows(x: np.ndarray, target: int, seed: str) -> np.ndarray:
 def grid(sample: DataFrame, cols: Sequence[str], combos: Sequence[str], methods: Sequence[str] = ("network",), balance: str = "smote", target: int = 200, seed: int = 42) -> DataFrame:
     """Predictions of test rows for every (problem, method, combo, run): all fits in one job, one group a fit.
 
-    ``balance``: smote, duplicate, weight (classes weigh the same, networks only) or none. A group holds one split's rows, whose number the quotas bound.
+    ``balance``: smote, duplicate, weight (classes weigh the same, networks only) or none. A group holds one split's rows.
     """
     place = {c: k for k, c in enumerate(cols)}
     use = {c: [place[x] for x in features.columns(c)] for c in combos}
