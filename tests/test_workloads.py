@@ -253,3 +253,12 @@ def test_queries_follow_their_tables(spark, tmp_path):
     got = {r.part: (r.rows, r.cols, r.value) for r in workloads.model_store(spark, str(tmp_path)).collect()}
     assert [got[k][:2] for k in range(4)] == [(64, 3), (3, 0), (3, 2), (2, 0)]
     assert all(np.isfinite(v).all() for *_, v in got.values())
+
+
+def test_a_value_that_is_a_fence_is_not_beyond_it(spark):
+    # quartiles 40.625 and 59.375, fences 12.5 and 87.5; the means at both ends miss them by their last bits
+    rows = spark.createDataFrame([(k, v) for k, v in enumerate([12.499999999999996, 40.625, 50.0, 59.375, 87.50000000000001])], "person_id long, n double")
+    assert describe.box(rows, ["n"]).first()["extremes"] == 0
+    assert describe.outliers(rows, "person_id", ["n"]).count() == 0
+    far = rows.withColumn("n", F.when(F.col("person_id") == 0, 12.4999).otherwise(F.col("n")))
+    assert [r.person_id for r in describe.outliers(far, "person_id", ["n"]).collect()] == [0]
