@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from trifactor.models import mlp, store, tables
 from trifactor.operators import centrality, correlate, describe, ergm, evaluate, features, networks, sampling
+from trifactor.plans import cohorts
 from trifactor.sources import shared
 
 EDGES = "relation string, src long, dst long"
@@ -262,3 +263,20 @@ def test_a_value_that_is_a_fence_is_not_beyond_it(spark):
     assert describe.outliers(rows, "person_id", ["n"]).count() == 0
     far = rows.withColumn("n", F.when(F.col("person_id") == 0, 12.4999).otherwise(F.col("n")))
     assert [r.person_id for r in describe.outliers(far, "person_id", ["n"]).collect()] == [0]
+
+
+def test_growing_tables_are_not_broadcast(spark):
+    d = "/root/testdata/sf0.001"
+    for frame, key in ((cohorts.edges(spark, d), "o_custkey"), (cohorts.buyer_records(spark, d), "l_partkey")):
+        assert f"SortMergeJoin [{key}#" in frame._jdf.queryExecution().executedPlan().toString()
+
+
+def test_only_buyers_of_the_cohort_are_named(spark):
+    orders = spark.createDataFrame([(1, 10, 1, "h", "O"), (2, 20, 2, "h", "O"), (3, 10, 3, "h", "O"), (4, None, 4, "h", "O")], "o_orderkey long, o_custkey long, o_orderdate int, o_orderpriority string, o_orderstatus string")
+    lines = spark.createDataFrame([(k, 7, 1, "A") for k in (1, 2, 3, 4)], "l_orderkey long, l_partkey long, l_linenumber int, l_returnflag string")
+    people = spark.createDataFrame([(10,), (10,)], "person_id long")
+    pairs = networks.handoff_pairs(networks.known_buyers(orders, people), lines)
+    # 20 names 10; 10 would name 20, who is no member; the unknown buyer names 10
+    assert sorted((r.relation, r.src or 0, r.dst) for r in pairs.collect()) == [(t, s, 10) for t in ("A", "O", "h") for s in (0, 20)]
+    whole = networks.nominations(networks.handoff_pairs(orders, lines), people)
+    assert sorted(map(tuple, networks.nominations(pairs).collect()), key=str) == sorted(map(tuple, whole.collect()), key=str)
