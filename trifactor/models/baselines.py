@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 
 #: Distances in a block, at most (one row of them at least).
-BLOCK = 1 << 22
+BLOCK = 1 << 20
 
 
 def logistic(x: np.ndarray, y: np.ndarray, z: np.ndarray, ridge: float = 1e-6, passes: int = 25) -> np.ndarray:

@@ -5,7 +5,8 @@ from __future__ import annotations
 from collections.abc import Sequence
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -14,8 +15,10 @@ from . import features
 from .sampling import split
 
 #: Numbers in a block of differences, at most (one row of them at least).
-BLOCK = 1 << 22
+BLOCK = 1 << 20
 RESULT = "problem string, method string, combo string, run int, person_id long, y int, prediction int, probability double"
+_NAMES = [c.split()[0] for c in RESULT.split(", ")]
+_TYPES = [pa.string()] * 3 + [pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.float64()]
 
 
 def scaled_sample(matrix: DataFrame, outcomes: DataFrame, problems: Sequence[str], runs: int, cols: Sequence[str], seed: int = 42, n_neg: int = 200) -> DataFrame:
@@ -47,37 +50,47 @@ def smote_rows(x: np.ndarray, target: int, seed: str) -> np.ndarray:
 
 
 def grid(sample: DataFrame, cols: Sequence[str], combos: Sequence[str], methods: Sequence[str] = ("network",), balance: str = "smote", target: int = 200, seed: int = 42) -> DataFrame:
-    """Predictions of test rows for every (problem, method, combo, run): all fits in one job, one group a fit.
+    """Predictions of test rows for every (problem, method, combo, run): all fits in one job, one group a split.
 
-    ``balance``: smote, duplicate, weight (classes weigh the same, networks only) or none. A group holds one split's rows.
+    ``balance``: smote, duplicate, weight (classes weigh the same, networks only) or none. A group holds one
+    split's rows as arrays, once for all methods and combinations.
     """
     place = {c: k for k, c in enumerate(cols)}
     use = {c: [place[x] for x in features.columns(c)] for c in combos}
     settings = mlp.variants()
 
-    def run(key: tuple, table: pd.DataFrame) -> pd.DataFrame:
-        problem, method, combo, number = key
-        table = table.sort_values("person_id")
-        x, y = np.stack(table["x"].to_numpy())[:, use[combo]], table["y"].to_numpy(float)
-        train = (table["split"] == "train").to_numpy()
-        a, b = x[train], y[train]
-        name = f"{seed}|{problem}|{combo}|{number}"
-        pos = a[b == 1]
-        if balance == "smote" and len(pos):
-            a, b = np.vstack([a, smote_rows(pos, target, f"{seed}|{number}|{problem}")]), np.r_[b, np.ones(target)]
-        elif balance == "duplicate" and len(pos):
-            a, b = np.vstack([a, pos[np.arange(target) % len(pos)]]), np.r_[b, np.ones(target)]
-        if method in settings:
-            weights = mlp.class_weights(b) if balance == "weight" else None
-            pred, p = mlp.predict(mlp.fit(a, b, settings[method], name, weights=weights), x[~train], settings[method])
-        else:
-            pred = baselines.METHODS[method](a, b, x[~train])
-            p = pred.astype(float)
-        test = table[~train]
-        return pd.DataFrame({"problem": problem, "method": method, "combo": combo, "run": number, "person_id": test["person_id"], "y": test["y"], "prediction": pred, "probability": p})
-
-    jobs = sample.withColumn("method", F.explode(F.array(*map(F.lit, methods)))).withColumn("combo", F.explode(F.array(*map(F.lit, combos))))
-    return jobs.groupBy("problem", "method", "combo", "run").applyInPandas(run, RESULT)
+    def run(table: pa.Table) -> pa.Table:
+        problem, number = (table.column(c)[0].as_py() for c in ("problem", "run"))
+        person = table.column("person_id").to_numpy()
+        order = np.argsort(person, kind="stable")
+        train = pc.equal(table.column("split"), "train").to_numpy()[order]
+        whole = table.column("x").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(len(order), -1)[order]
+        y = table.column("y").to_numpy()[order]
+        person, own, label = person[order][~train], y[~train], y[train].astype(float)
+        found = []
+        for method in methods:
+            for combo in combos:
+                x = whole[:, use[combo]]
+                a, b, name = x[train], label, f"{seed}|{problem}|{combo}|{number}"
+                pos = a[b == 1]
+                if balance == "smote" and len(pos):
+                    a, b = np.vstack([a, smote_rows(pos, target, f"{seed}|{number}|{problem}")]), np.r_[b, np.ones(target)]
+                elif balance == "duplicate" and len(pos):
+                    a, b = np.vstack([a, pos[np.arange(target) % len(pos)]]), np.r_[b, np.ones(target)]
+                if method in settings:
+                    weights = mlp.class_weights(b) if balance == "weight" else None
+                    pred, p = mlp.predict(mlp.fit(a, b, settings[method], name, weights=weights), x[~train], settings[method])
+                else:
+                    pred = baselines.METHODS[method](a, b, x[~train])
+                    p = pred.astype(float)
+                n = len(own)
+                columns = [[problem] * n, [method] * n, [combo] * n, np.full(n, number, np.int32), person.astype(np.int64), own.astype(np.int32), pred.astype(np.int32), p]
+                found.append(pa.table([pa.array(c, t) for c, t in zip(columns, _TYPES, strict=True)], names=_NAMES))
+        return pa.concat_tables(found)
+
+    # a number of its own, so that few bytes of rows don't put many fits into few tasks
+    parts = int(sample.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return sample.select("problem", "run", "person_id", "split", "y", "x").repartition(parts, "problem", "run").groupBy("problem", "run").applyInArrow(run, RESULT)
 
 
 def accuracy(pred: DataFrame) -> DataFrame:
