@@ -4,8 +4,8 @@ from __future__ import annotations
 
 import numpy as np
 
-#: Distances in a block, at most (one row of them at least).
-BLOCK = 1 << 20
+#: Distances in a block, at most (one row of them at least); training rows of the larger class in one.
+BLOCK, WIDTH = 1 << 20, 256
 
 
 def logistic(x: np.ndarray, y: np.ndarray, z: np.ndarray, ridge: float = 1e-6, passes: int = 25) -> np.ndarray:
@@ -34,22 +34,56 @@ def svm(x: np.ndarray, y: np.ndarray, z: np.ndarray, passes: int = 300) -> np.nd
 
 
 def knn(x: np.ndarray, y: np.ndarray, z: np.ndarray, k: int = 5) -> np.ndarray:
-    """Majority of the ``k`` nearest, ties to the earlier row; in blocks, so that memory does not grow with both tables."""
+    """Majority of the ``k`` nearest (half is not enough for class 1), ties to the earlier row.
+
+    Of ``k`` rows either enough are of one class or of the other, so the class whose
+    enough-th nearest row comes first wins. The class of fewer rows gives a bound; rows of the
+    other are counted below it, block by block, until they are enough. No distances of all
+    pairs are taken where one class is small, and memory does not grow with both tables.
+    """
     if len(x) <= k:
         return np.full(len(z), int(y.mean() > 0.5))
-    out, step = np.zeros(len(z), int), max(1, BLOCK // len(x))
-    xx, zz = (x * x).sum(1), (z * z).sum(1)
-    slack = 1e-9 * (xx.max() + zz.max(initial=0))  # far above the error of expanded squares
+    enough = {0: (k + 1) // 2, 1: k // 2 + 1}
+    few = int((y == 1).sum() <= (y != 1).sum())
+    own, rest = np.flatnonzero((y == 1) == few), np.flatnonzero((y == 1) != few)
+    out = np.full(len(z), 1 - few)
+    if len(own) < enough[few]:
+        return out
+    xx = (x * x).sum(1)
+    step, width = max(1, BLOCK // max(len(own), WIDTH)), WIDTH
     for lo in range(0, len(z), step):
-        about = zz[lo : lo + step, None] + xx - 2 * (z[lo : lo + step] @ x.T)
-        edge = np.partition(about, k - 1, axis=1)[:, k - 1] + slack
-        for i, row in enumerate(about):
-            at = np.flatnonzero(row <= edge[i])  # the nearest are among these, in the order of rows
-            d = ((z[lo + i] - x[at]) ** 2).sum(1)
-            out[lo + i] = y[at[np.argsort(d, kind="stable")[:k]]].mean() > 0.5
+        part = z[lo : lo + step]
+        zz = (part * part).sum(1)
+        slack = 1e-9 * (xx.max() + zz.max(initial=0))  # far above the error of expanded squares
+        bound, row = _enough_th(x, own, xx, part, zz, enough[few], slack)
+        # rows of the other class that come first: surely so, or else by their distances
+        count, open_ = np.zeros(len(part), np.int64), np.arange(len(part))
+        for at in range(0, len(rest), width):
+            if not len(open_):
+                break
+            block = rest[at : at + width]
+            gap = zz[open_, None] + xx[block] - 2 * (part[open_] @ x[block].T) - bound[open_, None]
+            count[open_] += (gap < -slack).sum(1)
+            i, j = np.nonzero(np.abs(gap) <= slack)
+            i, j = open_[i], block[j]
+            exact = ((part[i] - x[j]) ** 2).sum(1)
+            np.add.at(count, i, (exact < bound[i]) | (exact == bound[i]) & (j < row[i]))
+            open_ = open_[count[open_] < enough[1 - few]]
+        out[lo + open_] = few
     return out
 
 
+def _enough_th(x: np.ndarray, own: np.ndarray, xx: np.ndarray, z: np.ndarray, zz: np.ndarray, k: int, slack: float) -> tuple[np.ndarray, np.ndarray]:
+    """Squared distance and row of the ``k``-th nearest of the rows ``own`` (ascending), ties to the earlier row."""
+    about = zz[:, None] + xx[own] - 2 * (z @ x[own].T)
+    edge = np.partition(about, k - 1, axis=1)[:, k - 1] + slack
+    i, j = np.nonzero(about <= edge[:, None])  # the nearest are among these, in the order of rows
+    exact = ((z[i] - x[own[j]]) ** 2).sum(1)
+    order = np.lexsort((j, exact, i))
+    at = order[np.searchsorted(i, np.arange(len(z))) + k - 1]
+    return exact[at], own[j[at]]
+
+
 def tree(x: np.ndarray, y: np.ndarray, z: np.ndarray, depth: int = 5, least: int = 2) -> np.ndarray:
     """Gini splits at midpoints, first best by column order."""
     out = np.zeros(len(z), int)

@@ -68,15 +68,15 @@ def grid(sample: DataFrame, cols: Sequence[str], combos: Sequence[str], methods:
         y = table.column("y").to_numpy()[order]
         person, own, label = person[order][~train], y[~train], y[train].astype(float)
         found = []
-        for method in methods:
-            for combo in combos:
-                x = whole[:, use[combo]]
-                a, b, name = x[train], label, f"{seed}|{problem}|{combo}|{number}"
-                pos = a[b == 1]
-                if balance == "smote" and len(pos):
-                    a, b = np.vstack([a, smote_rows(pos, target, f"{seed}|{number}|{problem}")]), np.r_[b, np.ones(target)]
-                elif balance == "duplicate" and len(pos):
-                    a, b = np.vstack([a, pos[np.arange(target) % len(pos)]]), np.r_[b, np.ones(target)]
+        for combo in combos:
+            x = whole[:, use[combo]]
+            a, b, name = x[train], label, f"{seed}|{problem}|{combo}|{number}"
+            pos = a[b == 1]
+            if balance == "smote" and len(pos):  # the same points for all methods
+                a, b = np.vstack([a, smote_rows(pos, target, f"{seed}|{number}|{problem}")]), np.r_[b, np.ones(target)]
+            elif balance == "duplicate" and len(pos):
+                a, b = np.vstack([a, pos[np.arange(target) % len(pos)]]), np.r_[b, np.ones(target)]
+            for method in methods:
                 if method in settings:
                     weights = mlp.class_weights(b) if balance == "weight" else None
                     pred, p = mlp.predict(mlp.fit(a, b, settings[method], name, weights=weights), x[~train], settings[method])
